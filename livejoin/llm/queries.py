@@ -6,10 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from livejoin.llm import simhash
+from livejoin.llm import bpe, simhash, suffix
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_bpe_chunk_reuse": bpe.op2_bpe_chunk_reuse,
     "op5_simhash_dedup": simhash.op5_simhash_dedup,
+    "op6_suffix_array_dedup": suffix.op6_suffix_array_dedup,
 }
 
 ORACLES: dict[str, str] = {}
