@@ -6,15 +6,19 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from livejoin.llm import bpe, simhash, suffix
+from livejoin.llm import bpe, sharding, simhash, suffix, urls
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_url_language_model": urls.op1_url_language_model,
     "op2_bpe_chunk_reuse": bpe.op2_bpe_chunk_reuse,
+    "op4_minimax_sharding": sharding.op4_minimax_sharding,
     "op5_simhash_dedup": simhash.op5_simhash_dedup,
     "op6_suffix_array_dedup": suffix.op6_suffix_array_dedup,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op1_url_language_model": urls.ORACLE,
+}
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
