@@ -47,10 +47,12 @@ def _symbol(char: Column) -> Column:
 
 
 def _with_grams(df: DataFrame, address: str) -> DataFrame:
-    """codes is a column of its own, so that each address is taken apart once."""
-    split = df.withColumn("codes", F.transform(F.filter(F.split(F.translate(F.col(address), UPPER, LOWER), "", -1), lambda c: c != ""), _symbol))
-    before = lambda i, k: F.when(i >= k, F.get("codes", i - k)).otherwise(0) * SYMBOLS**k
-    return split.withColumn("grams", F.transform("codes", lambda c, i: c + before(i, 1) + before(i, 2) + before(i, 3))).drop("codes")
+    """For each character the number of the gram that ends there; 0 stands before the start. Arrays are shifted and zipped: looking back by index would take the address apart anew for each character wherever Catalyst inlines the symbols."""
+    shifted = lambda c, k: F.slice(F.concat(F.array(*[F.lit(0)] * k), c), F.lit(1), F.size(c))
+    codes = F.transform(F.filter(F.split(F.translate(F.col(address), UPPER, LOWER), "", -1), lambda c: c != ""), _symbol)
+    pairs = F.zip_with("codes", shifted(F.col("codes"), 1), lambda now, before: now + SYMBOLS * before)
+    grams = F.zip_with("pairs", shifted(F.col("pairs"), 2), lambda now, before: now + SYMBOLS**2 * before)
+    return df.withColumn("codes", codes).withColumn("pairs", pairs).withColumn("grams", grams).drop("codes", "pairs")
 
 
 def model(grams: DataFrame) -> DataFrame:
@@ -83,20 +85,15 @@ def url_filter(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
     rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
     if accepted is None:
         accepted = ~F.col("host").rlike("|".join(REJECTED_WORDS))
-    # Repeated rows are one group each, so a url that fills a third of the table is scored once.
-    groups = pages.groupBy(F.col(id_col).alias("id"), F.col(url_col).alias("url")).agg(F.count("*").alias("copies"))
+    # Repeated rows are one group each, so a url that fills a third of the table is scored once. Below, only the key goes along with the grams, for urls may be long.
+    key = F.unhex(F.sha2(F.to_json(F.struct(F.col(id_col).alias("id"), F.col(url_col).alias("url"))), 256))
+    groups = pages.groupBy(key.alias("key")).agg(F.first(id_col).alias("id"), F.first(url_col).alias("url"), F.count("*").alias("copies"))
     groups = groups.withColumns({"host": host_of(F.col("url")), "path": path_of(F.col("url"))}).withColumn("accepted", accepted)
-    groups = _with_grams(groups.withColumn("address", F.concat("host", "path")), "address")
-    counted = groups.select(F.explode("grams").alias("gram"), F.when(F.col("accepted"), F.col("copies")).otherwise(0).alias("accepted"), F.when(~F.col("accepted"), F.col("copies")).otherwise(0).alias("rejected"))
+    grams = _with_grams(groups.withColumn("address", F.concat("host", "path")), "address").select("key", "accepted", "copies", F.explode_outer("grams").alias("gram")).where("gram IS NOT NULL")
+    counted = grams.select("gram", F.when(F.col("accepted"), F.col("copies")).otherwise(0).alias("accepted"), F.when(~F.col("accepted"), F.col("copies")).otherwise(0).alias("rejected"))
     ratios = model(counted)
-    keys = ["id", "url", "host", "path", "accepted", "copies"]
-    scored = (
-        groups.select(*keys, F.size("grams").alias("length"), F.explode_outer("grams").alias("gram"))
-        .join(F.broadcast(ratios), "gram", "left")
-        .groupBy(*keys, "length")
-        .agg(F.sum("ratio").alias("total"))
-        .withColumn("score", F.when(F.col("length") > 0, F.round(F.col("total").cast("double") / F.col("length")).cast("long")))
-    )
+    totals = grams.join(F.broadcast(ratios), "gram").groupBy("key").agg(F.round(F.sum("ratio").cast("double") / F.count("*")).cast("long").alias("score"))
+    scored = groups.join(totals, "key", "left")
     moments = lambda which: [F.sum(F.when(which, x)) for x in (F.col("copies"), F.col("copies") * F.col("score"), F.col("copies").cast("decimal(38,0)") * F.col("score") * F.col("score"))]
     yes, no = F.col("accepted") & F.col("score").isNotNull(), ~F.col("accepted") & F.col("score").isNotNull()
     sums = scored.agg(*(x.cast("double").alias(n) for x, n in zip([*moments(yes), *moments(no)], ("na", "sa", "qa", "nr", "sr", "qr"), strict=True)))

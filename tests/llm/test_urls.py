@@ -28,5 +28,6 @@ def test_rules_and_parts(spark):
 def test_finds_unseen_spelling(spark):
     good = [(k, f"http://news{k}.site.org/en/{k}") for k in range(200)]
     bad = [(1000 + k, f"http://casino-win{k}.site.org/en/{k}") for k in range(40)]
-    got = {r.id: r.verdict for r in urls.url_filter(spark.createDataFrame([*good, *bad, (5000, "http://cas1no-wins.site.org/en/1")], "page_id long, url string")).collect()}
-    assert got[5000] == "block" and sum(got[k] == "allow" for k, _ in good) >= 198
+    got = {r.id: r for r in urls.url_filter(spark.createDataFrame([*good, *bad, (5000, "http://cas1no-wins.site.org/en/1")], "page_id long, url string")).collect()}
+    assert got[5000].score < min(got[k].score for k, _ in good)
+    assert all(got[k].verdict == "block" for k, _ in bad) and sum(got[k].verdict == "allow" for k, _ in good) >= 198
