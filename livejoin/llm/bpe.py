@@ -28,6 +28,7 @@ WINDOW = 32
 LONGEST = 1 << 16
 #: Bytes of chunks that a task keeps for reuse; the oldest go first. Bounds memory only: a chunk met again later is encoded again.
 KEPT_BYTES = 24 << 20
+SEGMENT = 1 << 20
 GEAR = np.random.default_rng(20240229).integers(0, 1 << 32, 256, dtype=np.uint64).astype(np.uint32)
 
 
@@ -60,21 +61,42 @@ def rolling(data: np.ndarray) -> np.ndarray:
     return found
 
 
+def pieces(batch: pa.RecordBatch, column: int, most: int = 2 << 20) -> Iterator[pa.RecordBatch]:
+    """The batch in slices of about so many bytes of a binary column, of one row at least."""
+    sizes = np.cumsum(np.diff(flat_bounds(batch.column(column))))
+    start = 0
+    while start < batch.num_rows:
+        end = max(start + 1, int(np.searchsorted(sizes, (sizes[start - 1] if start else 0) + most, "right")))
+        yield batch.slice(start, end - start)
+        start = end
+
+
+def flat_bounds(column: pa.Array) -> np.ndarray:
+    return flat(column)[1]
+
+
 def chunk_cuts(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Ends of all chunks (each text's end included, empty texts have none), and each text's least hash."""
-    hashes = rolling(data)
-    starts = bounds[:-1]
-    own = np.repeat(starts, np.diff(bounds))
-    whole = np.arange(len(data)) - own >= WINDOW - 1
-    least = np.full(len(starts), np.uint32(0xFFFFFFFF))
-    if len(data):
-        full = np.flatnonzero(np.diff(bounds) > 0)
-        least[full] = np.minimum.reduceat(np.where(whole, hashes, np.uint32(0xFFFFFFFF)), starts[full])
-    ends = np.flatnonzero(whole[:-1] & (hashes[:-1] >> np.uint32(32 - CUT_BITS) == 0) & (data[1:] & 0xC0 != 0x80)) + 1 if len(data) > 1 else np.zeros(0, np.int64)
-    ends = np.union1d(ends, bounds[1:][np.diff(bounds) > 0])
-    long = np.flatnonzero(np.diff(ends, prepend=0) > LONGEST)
+    """Ends of all chunks (each text's end included, empty texts have none), and each text's least hash. Taken in segments, so memory doesn't grow with a text."""
+    starts, nothing = bounds[:-1], np.uint32(0xFFFFFFFF)
+    least, found = np.full(len(starts), nothing), []
+    full = np.flatnonzero(np.diff(bounds) > 0)
+    for s in range(0, len(data), SEGMENT):
+        base, e = max(0, s - WINDOW + 1), min(len(data), s + SEGMENT)
+        hashes = rolling(data[base:e])[s - base :]
+        whole = np.ones(e - s, bool)
+        near = starts[np.searchsorted(starts, s - WINDOW + 1) : np.searchsorted(starts, e)]
+        for k in range(WINDOW - 1):
+            at = near + k - s
+            whole[at[(at >= 0) & (at < e - s)]] = False
+        seen = np.where(whole, hashes, nothing)
+        here = full[np.searchsorted(bounds[1:][full], s, "right") : np.searchsorted(starts[full], e)]
+        np.minimum.at(least, here, np.minimum.reduceat(seen, np.maximum(starts[here] - s, 0)))
+        last = np.flatnonzero(whole & (hashes >> np.uint32(32 - CUT_BITS) == 0)) + s + 1
+        last = last[last < len(data)]
+        found.append(last[data[last] & 0xC0 != 0x80])
+    ends = np.union1d(np.concatenate([*found, np.zeros(0, np.int64)]).astype(np.int64), bounds[1:][full])
     more = []
-    for k in long:
+    for k in np.flatnonzero(np.diff(ends, prepend=0) > LONGEST):
         at, end = int(ends[k - 1]) if k else 0, int(ends[k])
         while end - at > LONGEST:
             at += LONGEST
@@ -82,7 +104,7 @@ def chunk_cuts(data: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.nda
                 at += 1
             if at < end:
                 more.append(at)
-    return (np.union1d(ends, np.array(more, np.int64)) if more else ends).astype(np.int64), least
+    return np.union1d(ends, np.array(more, np.int64)), least
 
 
 class ChunkStore:
@@ -92,13 +114,13 @@ class ChunkStore:
         self.encoder, self.lengths, self.known, self.size = encoder, token_lengths(encoder), {}, 0
         self.special = [x.encode() for x in encoder.special_tokens_set]
 
-    def encode(self, raw: bytes) -> list[int]:
+    def encode(self, raw: bytes) -> np.ndarray:
         text = raw.decode("utf-8", "replace")
         if any(x in raw for x in self.special):
-            return self.encoder.encode(text, allowed_special="all")
-        return self.encoder.encode_ordinary(text)
+            return np.array(self.encoder.encode(text, allowed_special="all"), np.int32)
+        return np.array(self.encoder.encode_ordinary(text), np.int32)
 
-    def chunk(self, raw: bytes) -> tuple[list[int], tuple[int, int, int, int] | None]:
+    def chunk(self, raw: bytes) -> tuple[np.ndarray, tuple[int, int, int, int] | None]:
         """Ids of a chunk, and the byte and token offsets of its first and last point of agreement."""
         if (got := self.known.get(raw)) is None:
             ids = self.encode(raw)
@@ -118,23 +140,22 @@ class ChunkStore:
                 self.size -= len(oldest)
         return got
 
-    def document(self, chunks: list[bytes]) -> list[int]:
+    def document(self, chunks: list[bytes]) -> np.ndarray:
         if len(chunks) == 1:
             return self.chunk(chunks[0])[0]
-        out: list[int] = []
+        out: list[np.ndarray] = []
         pending: list[bytes] = []
         for k, raw in enumerate(chunks):
             ids, place = self.chunk(raw)
-            if k == 0 and place:
-                out += ids[: place[3]]
+            if place and k:
+                out += [self.encode(b"".join([*pending, raw[: place[0]]])), ids[place[1] : place[3]]]
                 pending = [raw[place[2] :]]
             elif place:
-                out += self.encode(b"".join([*pending, raw[: place[0]]]))
-                out += ids[place[1] : place[3]]
+                out.append(ids[: place[3]])
                 pending = [raw[place[2] :]]
             else:
                 pending.append(raw)
-        return out + self.encode(b"".join(pending))
+        return np.concatenate([*out, self.encode(b"".join(pending))])
 
 
 def encode_decode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ranks_path: str | None = None, special: tuple[tuple[str, int], ...] = (("<|endoftext|>", 50256),)) -> DataFrame:
@@ -147,30 +168,30 @@ def encode_decode(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text"))
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            _, least = chunk_cuts(*flat(batch.column(1)))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(least.astype(np.int64))], names=["id", "text", "least"])
+        for whole in batches:
+            for batch in pieces(whole, 1):
+                _, least = chunk_cuts(*flat(batch.column(1)))
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(least.astype(np.int64))], names=["id", "text", "least"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = encoding(path, special)
         store = ChunkStore(encoder)
         for whole in batches:
-            for k in range(0, whole.num_rows, 512):
-                batch = whole.slice(k, 512)
+            for batch in pieces(whole, 1):
                 data, bounds = flat(batch.column(1))
                 ends, _ = chunk_cuts(data, bounds)
                 raw, at, start = data.tobytes(), 0, 0
-                values, sizes, texts = [], [0], []
+                values, sizes, texts = [np.zeros(0, np.int32)], [0], []
                 for end in bounds[1:].tolist():
                     chunks = []
                     while at < len(ends) and ends[at] <= end:
                         chunks.append(raw[start : int(ends[at])])
                         start, at = int(ends[at]), at + 1
-                    ids = store.document(chunks) if chunks else []
-                    values.append(np.array(ids, np.int32))
+                    ids = store.document(chunks) if chunks else values[0]
+                    values.append(ids)
                     sizes.append(sizes[-1] + len(ids))
-                    texts.append(encoder.decode_bytes(ids).decode("utf-8", "replace"))
-                ids = pa.ListArray.from_arrays(pa.array(sizes, pa.int32()), pa.array(np.concatenate(values) if values else np.zeros(0, np.int32)))
+                    texts.append(encoder.decode_bytes(ids.tolist()).decode("utf-8", "replace"))
+                ids = pa.ListArray.from_arrays(pa.array(sizes, pa.int32()), pa.array(np.concatenate(values)))
                 yield pa.RecordBatch.from_arrays([batch.column(0), ids, pa.array(texts, pa.string())], names=["id", "ids", "decoded"])
 
     met = rows.mapInArrow(meet, f"id {kind}, text binary, least long").hint("rebalance", F.col("least"))

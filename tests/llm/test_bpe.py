@@ -36,4 +36,4 @@ def test_repair_is_exact_for_any_cuts(text, cuts):
     at = sorted({0, len(text), *(c for c in cuts if c < len(text))})
     chunks = [text[i:j].encode() for i, j in zip(at, at[1:]) if j > i]
     ids = store.document(chunks) if chunks else []
-    assert ids == reference().encode(text, add_special_tokens=False).ids
+    assert list(ids) == reference().encode(text, add_special_tokens=False).ids
