@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from livejoin.llm import bpe, sharding, simhash, suffix, urls
+from livejoin.llm import bpe, decontaminate, quality, sharding, simhash, suffix, urls
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_url_language_model": urls.op1_url_language_model,
@@ -14,10 +14,13 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_minimax_sharding": sharding.op4_minimax_sharding,
     "op5_simhash_dedup": simhash.op5_simhash_dedup,
     "op6_suffix_array_dedup": suffix.op6_suffix_array_dedup,
+    "op8_benchmark_decontamination": decontaminate.op8_benchmark_decontamination,
+    "op10_weak_label_quality": quality.op10_weak_label_quality,
 }
 
 ORACLES: dict[str, str] = {
     "op1_url_language_model": urls.ORACLE,
+    "op8_benchmark_decontamination": decontaminate.ORACLE,
 }
 
 
