@@ -76,7 +76,7 @@ def estimate(patterns: list[str], counts: list[int], rounds: int = 60) -> tuple[
         ratio = np.log(prior) - np.log(1 - prior) + np.einsum("pjv,jv->p", onehot, np.log(says[0]) - np.log(says[1]))
         good = 1 / (1 + np.exp(-np.clip(ratio, -40, 40)))
     right = (prior * says[0][:, 0] + (1 - prior) * says[1][:, 1]) / (prior * (says[0][:, 0] + says[0][:, 1]) + (1 - prior) * (says[1][:, 0] + says[1][:, 1]))
-    return dict(zip(patterns, good.tolist(), strict=True)), dict(zip(LABELLERS, right.tolist(), strict=True))
+    return dict(zip(patterns, good.tolist(), strict=True)), dict(zip(LABELLERS, right.tolist()))
 
 
 def _shape(word: bytes) -> bytes:
