@@ -103,17 +103,17 @@ def document_features(raw: bytes) -> np.ndarray:
 
 def fit(features: np.ndarray, target: np.ndarray, rounds: int = 400, rate: float = 4.0, decay: float = 1e-4) -> tuple[np.ndarray, float]:
     """Logistic regression on soft targets, both classes weighing alike."""
-    weights, bias = np.zeros(features.shape[1]), 0.0
+    weights, bias = np.zeros(features.shape[1], features.dtype), 0.0
     share = np.clip(target.mean(), 0.02, 0.98)
     each = np.where(target > 0.5, 0.5 / share, 0.5 / (1 - share)) / len(target)
     for _ in range(rounds):
-        error = (1 / (1 + np.exp(-(features @ weights + bias))) - target) * each
+        error = ((1 / (1 + np.exp(-(features @ weights + bias))) - target) * each).astype(features.dtype)
         weights -= rate * (features.T @ error + decay * weights)
         bias -= rate * error.sum()
     return weights, bias
 
 
-def classify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample_rows: int = 3000, threshold: float = 0.3) -> DataFrame:
+def classify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sample_rows: int = 2000, threshold: float = 0.3) -> DataFrame:
     """All columns of docs with weak_label double, quality double and kept boolean: quality is the scorer's chance of good, kept whether it reaches the threshold. A column of docs with such a name is replaced.
 
     A null, empty or blank text has quality 0 and isn't kept. Null ids are kept as they are; repeated rows are repeated and judged alike; an empty table gives an empty result. sample_rows bounds what the scorer is fitted on; the vote patterns are counted over all documents.
@@ -133,11 +133,11 @@ def classify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sa
         for batch in batches:
             for k in range(batch.num_rows):
                 raw = batch.column(0)[k].as_py()
-                yield pa.RecordBatch.from_arrays([pa.array([posterior[votes(raw)]]), pa.array([document_features(raw).astype(np.float32).tolist()], pa.list_(pa.float32()))], names=["target", "features"])
+                yield pa.RecordBatch.from_arrays([pa.array([posterior[votes(raw)]]), pa.array([document_features(raw).astype(np.float32).tobytes()], pa.binary())], names=["target", "features"])
 
     chosen = docs.select(text.alias("text"), F.xxhash64(F.col(text_col)).alias("order")).orderBy("order", F.octet_length("text")).limit(sample_rows)
-    rows = chosen.select("text").mapInArrow(featured, "target double, features array<float>").collect()
-    weights, bias = fit(np.array([r.features for r in rows], np.float32).astype(float), np.array([r.target for r in rows]))
+    rows = chosen.select("text").mapInArrow(featured, "target double, features binary").collect()  # 16 KiB a row
+    weights, bias = fit(np.stack([np.frombuffer(r.features, np.float32) for r in rows]), np.array([r.target for r in rows]))
     again = float(weights[crc32(b"again") % DIMENSIONS]) * 4
 
     @F.pandas_udf("weak_label double, quality double")
