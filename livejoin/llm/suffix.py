@@ -11,7 +11,7 @@ An anchor with very many contexts (a line that a third of all documents share, e
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from functools import lru_cache
 
 import numpy as np
@@ -119,11 +119,12 @@ def _runs(*keys: np.ndarray) -> np.ndarray:
     return np.flatnonzero(new)
 
 
-def _texts(data: bytes) -> tuple[np.ndarray, np.ndarray, pa.ChunkedArray, np.ndarray]:
+def _texts(data: bytes) -> tuple[np.ndarray, np.ndarray, pa.Table, np.ndarray]:
+    """Of a block: all bytes, the offsets of its texts, its rows, and the ids to compare."""
     rows = unsqueeze(data)
     flat_data, bounds = flat(rows.column("text").combine_chunks())
     ids = rows.column("id").cast(pa.int64()).fill_null(int(NO_ID)).to_numpy()
-    return flat_data, bounds, rows.column("id"), ids
+    return flat_data, bounds, rows, ids
 
 
 def _block_keys(data: np.ndarray, bounds: np.ndarray, ids: np.ndarray, length: int):
@@ -200,17 +201,17 @@ def repeats(contexts: np.ndarray, low: np.ndarray, high: np.ndarray, doc: np.nda
     return tuple(np.concatenate([x[k] for x in found]) for k in range(3))
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 50, bucket_bytes: int = 24 << 20, hot: int = 4096) -> DataFrame:
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 50, bucket_bytes: int = 24 << 20, hot: int = 4096, carry: Sequence[str] = (), as_text: bool = False) -> DataFrame:
     """(id, n_bytes, kept binary, spans array<struct<start,end>>): each text without the bytes of repeated strings, and the removed byte ranges, merged.
 
-    Null texts are empty. A null id counts as larger than all others, and rows with equal ids as one document's. Repeated rows are repeated; an empty table gives an empty result; columns other than the two named are not read. bucket_bytes: text whose anchors one task compares at a time. hot: contexts of one anchor from which on its windows are dealt singly.
+    Null texts are empty. A null id counts as larger than all others, and rows with equal ids as one document's. Repeated rows are repeated; an empty table gives an empty result; columns other than the two named and those of carry, which are handed through, are not read. as_text: kept is a string, without characters of which only a part is left. bucket_bytes: text whose anchors one task compares at a time. hot: contexts of one anchor from which on its windows are dealt singly.
     """
     if length < 2 * ANCHOR:
         raise ValueError(f"length must be at least {2 * ANCHOR}")
     side = length - ANCHOR
     width = length + side
     kind = docs.schema[id_col].dataType.simpleString()
-    packed = blocks(docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text")), squeeze, "blocks")
+    packed = blocks(docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("binary").alias("text"), *carry), squeeze, "blocks")
     total = packed.agg(F.sum("n_bytes")).first()[0] or 0
     buckets = max(1, -(-total // bucket_bytes))
     text_of = packed.select("block", "data")
@@ -320,31 +321,29 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     spans = resolved.where("bucket < 0").select("block", "payload").union(resolved.where("bucket >= 0").groupBy("bucket").applyInArrow(sort_suffixes, "block long, payload binary"))
 
     def apply(left: pa.Table, right: pa.Table) -> pa.Table:
-        out = {"id": [], "n_bytes": [], "kept": [], "spans": []}
-        kinds = None
-        for raw in left.column("data"):
-            data, bounds, keys, _ = _texts(raw.as_py())
-            kinds = keys.type
-            low, high, _ = _gather(right, 0, 2)
-            low, high = _split(*_merge(low, high), bounds)
-            doc = np.searchsorted(bounds, low, "right") - 1
-            at = np.searchsorted(doc, np.arange(len(bounds)))
-            whole = data.tobytes()
-            for k, key in enumerate(keys.to_pylist()):
-                begin, end = int(bounds[k]), int(bounds[k + 1])
-                cut = list(zip(low[at[k] : at[k + 1]].tolist(), high[at[k] : at[k + 1]].tolist(), strict=True))
-                kept, p = [], begin
-                for i, j in cut:
-                    kept.append(whole[p:i])
-                    p = j
-                out["id"].append(key)
-                out["n_bytes"].append(end - begin)
-                out["kept"].append(b"".join([*kept, whole[p:end]]))
-                out["spans"].append([{"start": i - begin, "end": j - begin} for i, j in cut])
+        low, high, _ = _gather(right, 0, 2)
+        whole = left.column("data")[0].as_py()
+        data, bounds, rows, _ = _texts(whole)
+        low, high = _split(*_merge(low, high), bounds)
+        doc = np.searchsorted(bounds, low, "right") - 1
+        at = np.searchsorted(doc, np.arange(len(bounds)))
+        raw, texts, spans = data.tobytes(), [], []
+        for k in range(rows.num_rows):
+            begin, end = int(bounds[k]), int(bounds[k + 1])
+            cut = list(zip(low[at[k] : at[k + 1]].tolist(), high[at[k] : at[k + 1]].tolist(), strict=True))
+            kept, p = [], begin
+            for i, j in cut:
+                kept.append(raw[p:i])
+                p = j
+            kept = b"".join([*kept, raw[p:end]])
+            texts.append(kept.decode("utf-8", "ignore") if as_text else kept)
+            spans.append([{"start": i - begin, "end": j - begin} for i, j in cut])
         span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
-        return pa.table({"id": pa.array(out["id"], kinds or pa.int64()), "n_bytes": pa.array(out["n_bytes"], pa.int64()), "kept": pa.array(out["kept"], pa.binary()), "spans": pa.array(out["spans"], span)})
+        columns = {"id": rows.column("id"), "n_bytes": pa.array(np.diff(bounds)), "kept": pa.array(texts, pa.string() if as_text else pa.binary()), "spans": pa.array(spans, span)}
+        return pa.table(columns | {c: rows.column(c) for c in carry})
 
-    return text_of.groupBy("block").cogroup(spans.groupBy("block")).applyInArrow(apply, f"id {kind}, n_bytes long, kept binary, spans array<struct<start:long,end:long>>")
+    carried = "".join(f", `{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
+    return text_of.groupBy("block").cogroup(spans.groupBy("block")).applyInArrow(apply, f"id {kind}, n_bytes long, kept {'string' if as_text else 'binary'}, spans array<struct<start:long,end:long>>{carried}")
 
 
 def _window_hash(data: np.ndarray, at: np.ndarray, length: int) -> np.ndarray:
