@@ -9,8 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.jointree import Node
-from livejoin.state import GUARD, LIVE, UP, TreeState, leaf_zset, node_product
-from livejoin.zset import M, consolidate, measures, negate, zadd, zjoin, zproject, zsemijoin, zsub
+from livejoin.state import GUARD, LIVE, UP, TreeState, leaf_zset
+from livejoin.zset import M, consolidate, measures, negate, nonzero, zadd, zjoin, zproject, zsemijoin
 
 
 class NegativeMultiplicity(ValueError):
@@ -70,31 +70,51 @@ def touched_keys(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame])
 def delta_inner(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame], mode: str = "touched") -> tuple[DataFrame, DataFrame, DataFrame | None]:
     """(touched keys, change of live, change of guard or None if no guard child changed).
 
-    mode 'touched': new and old products of the touched keys, subtracted. mode 'telescope': one term for each changed child, with new views before it and old ones after.
+    mode 'touched': old and new products at the touched keys, side by side in one chain of joins, subtracted. mode 'telescope': one term for each changed child, with new views before it and old ones after.
     """
-    new = lambda c: zadd(state.up(c), deltas[c]) if c in deltas else state.up(c)
     touched = state.store.keep(touched_keys(state, node, deltas), f"{state.tree.ids[node]}.touched")
+    guards_change = state.has_guard(node) and any(c in deltas for c in node.guards)
     if mode == "telescope":
-        return touched, _telescope(state, node, deltas, new, False), _telescope(state, node, deltas, new, True) if any(c in deltas for c in node.guards) and state.has_guard(node) else None
-
-    def near(view: DataFrame, on) -> DataFrame:
-        return zsemijoin(view, touched.select(*on).distinct(), on, state.private)
-
-    # A child's new value at touched keys: its old one there and its change.
-    new_near = lambda c: consolidate(near(state.up(c), c.pvar).unionByName(deltas[c])) if c in deltas else near(state.up(c), c.pvar)
-    guard_delta = None
-    if any(c in deltas for c in node.guards) and state.has_guard(node):
-        guard_delta = zsub(near(node_product(state, node, new_near, True), node.vars), near(state.guard(node), node.vars))
-    if state.has_guard(node):
-        old_guard = near(state.guard(node), node.vars)
-        guard = zadd(old_guard, guard_delta) if guard_delta is not None else old_guard
-        product = guard
-        for c in node.fanout:
-            product = zjoin(product, new_near(c), c.pvar, state.private)
-        product = product.select(*node.vars, *measures(product))
-    else:
-        product = node_product(state, node, new_near)
-    return touched, zsub(near(product, node.vars), near(state.live(node), node.vars)), guard_delta
+        new = lambda c: zadd(state.up(c), deltas[c]) if c in deltas else state.up(c)
+        return touched, _telescope(state, node, deltas, new, False), _telescope(state, node, deltas, new, True) if guards_change else None
+    names = list(dict.fromkeys(m for c in node.children for m in measures(state.segments[c, UP][0])))
+    rows = None
+    for c in [*node.guards, *node.fanout]:
+        view = _old_and_new(state, c, touched, deltas.get(c), names)
+        keys = view.select(*[F.col(v).alias(f"__r_{v}") for v in c.pvar], *[F.col(f"{w}{m}").alias(f"__r{w}{m}") for m in names for w in ("old", "new")])
+        if rows is None:
+            rows = view.select(*node.vars, *[F.col(f"{w}{m}") for m in names for w in ("old", "new")], *[F.col(f"{w}{m}").alias(f"g{w}{m}") for m in names for w in ("old", "new")])
+            continue
+        test = None
+        for v in c.pvar:
+            t = F.col(v).eqNullSafe(F.col(f"__r_{v}")) if v in state.private else F.col(v) == F.col(f"__r_{v}")
+            test = t if test is None else test & t
+        guard = c in node.guards
+        rows = rows.join(keys, test if test is not None else F.lit(True), "inner" if guard else "left")
+        found = lambda w, m: F.coalesce(F.col(f"__r{w}{m}"), F.lit(0))
+        rows = rows.select(*node.vars, *[(F.col(f"{w}{m}") * found(w, m)).alias(f"{w}{m}") for m in names for w in ("old", "new")], *[(F.col(f"g{w}{m}") * found(w, m) if guard else F.col(f"g{w}{m}")).alias(f"g{w}{m}") for m in names for w in ("old", "new")])
+    if guards_change:
+        rows = state.store.keep(rows, f"{state.tree.ids[node]}.products")
+    change = lambda p: nonzero(rows.select(*node.vars, *[(F.col(f"{p}new{m}") - F.col(f"{p}old{m}")).alias(m) for m in names]))
+    return touched, change(""), change("g") if guards_change else None
+
+
+def _old_and_new(state: TreeState, child: Node, touched: DataFrame, delta: DataFrame | None, names: list[str]) -> DataFrame:
+    """A child's values at touched keys before and after, in one pass over its segments: only touched rows of a segment are kept, and the small side is what is broadcast or shuffled against it."""
+    have = measures(state.segments[child, UP][0])
+    value = lambda m: F.col(m) if m in have else F.col(M)
+    both = lambda z, old: z.select(*child.pvar, *[(value(m) if w == "new" or old else F.lit(0).cast("long")).alias(f"{w}{m}") for m in names for w in ("old", "new")])
+    keys = touched.select(*child.pvar).distinct() if set(child.pvar) != set(touched.columns) else touched
+    parts = [both(zsemijoin(z, keys, child.pvar, state.private), True) for z in state.segments[child, UP]]
+    if delta is not None:
+        parts.append(both(delta, False))
+    rows = parts[0]
+    for p in parts[1:]:
+        rows = rows.unionByName(p)
+    if len(parts) == 1:
+        return rows
+    sums = [F.sum(f"{w}{m}").alias(f"{w}{m}") for m in names for w in ("old", "new")]
+    return rows.groupBy(*child.pvar).agg(*sums) if child.pvar else rows.agg(*sums)
 
 
 def _telescope(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame], new, only_guards: bool) -> DataFrame:

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from livejoin import experiments
 from livejoin import workloads as W
 from livejoin.enumerate import enumerate_result
+from livejoin.operators import registered
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -17,8 +18,8 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(experiments.Q)
+    return experiments.Q | registered.Q
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(experiments.SQL)
+    return experiments.SQL | registered.SQL

@@ -1,0 +1,29 @@
+"""Updates from streams."""
+
+from __future__ import annotations
+
+from collections.abc import Mapping
+
+from pyspark.sql import DataFrame, SparkSession
+
+from livejoin.jointree import JoinTree
+from livejoin.maintain import apply_update
+from livejoin.query import ConjunctiveQuery
+from livejoin.state import TreeState, build_state, load_atom
+from livejoin.store import FileStore
+
+
+def run_stream(spark: SparkSession, query: ConjunctiveQuery, tree: JoinTree, first: Mapping[str, DataFrame], stream: DataFrame, atom: str, base: str, on_change=None) -> TreeState:
+    """Builds the state of `first` and feeds it with what a stream has for one atom until it is drained. The state's store and the stream's log both know a batch by its number, so a batch delivered again is passed over. on_change: called with each batch's DeltaState."""
+    store = FileStore(spark, f"{base}/state")
+    held = {"state": build_state(query, tree, first, store)}
+    source = query.atom(atom)
+
+    def feed(batch: DataFrame, number: int) -> None:
+        rows = load_atom(batch.sparkSession, source, {source.tables[0]: batch}, query)
+        held["state"], delta = apply_update(held["state"], {atom: rows}, batch_id=str(number), validate=False)
+        if on_change:
+            on_change(delta)
+
+    stream.writeStream.foreachBatch(feed).option("checkpointLocation", f"{base}/log").trigger(availableNow=True).start().awaitTermination()
+    return held["state"]

@@ -171,6 +171,14 @@ def steps(spark: SparkSession, sf_dir: str, workload: Workload) -> Iterator[dict
         yield {name: negate(load_atom(spark, query.atom(name), tables, query, GONE))}
 
 
+def batches(spark: SparkSession, sf_dir: str, workload: Workload) -> Iterator[dict[str, DataFrame]]:
+    """The same change as two updates of all changed atoms at once: all additions, then all deletions."""
+    tables, query = tables_of(spark, sf_dir, workload), workload.query
+    load = lambda name, where: load_atom(spark, query.atom(name), tables, query, where)
+    yield {name: load(name, ADDED) for name in workload.changed}
+    yield {name: negate(load(name, GONE)) for name in workload.changed}
+
+
 def start(spark: SparkSession, sf_dir: str, workload: Workload, where: str | None = FIRST, tree: JoinTree | None = None, store=None) -> TreeState:
     return build_state(workload.query, tree or workload.join_tree, leaves(spark, sf_dir, workload, where), store)
 
@@ -206,7 +214,7 @@ def aggregate_sql(workload: Workload, where: str | None = LEFT) -> str:
     keys = ", ".join(str(k + 1) for k in range(len(group)))
     by = (f" GROUP BY ROLLUP ({', '.join(workload.group)})" if workload.rollup else f" GROUP BY {keys}") if group else ""
     if group and not workload.rollup:
-        by = f" GROUP BY {', '.join(g.split(' AS ')[0] for g in group)}"
+        by = f" GROUP BY {', '.join(g.removesuffix(' AS Y') for g in group)}"
     cut = f" WHERE {workload.post_filter}" if workload.post_filter else ""
     inner = f"SELECT {', '.join([*group, f'count(*) AS {M}', *sums])} FROM {source}{cut}{by}"
     aggs = ", ".join(f"{e} AS {a}" for a, e in workload.aggs.items())

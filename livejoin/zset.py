@@ -41,6 +41,10 @@ def _nonzero(z: DataFrame) -> Column:
     return reduce(lambda a, b: a | b, [F.col(c) != 0 for c in measures(z)])
 
 
+def nonzero(z: DataFrame) -> DataFrame:
+    return z.where(_nonzero(z))
+
+
 def consolidate(z: DataFrame) -> DataFrame:
     """One row for each tuple, none of them zero."""
     vars = variables(z)
