@@ -95,8 +95,8 @@ def delta_inner(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame],
         rows = rows.select(*node.vars, *[(F.col(f"{w}{m}") * found(w, m)).alias(f"{w}{m}") for m in names for w in ("old", "new")], *[(F.col(f"g{w}{m}") * found(w, m) if guard else F.col(f"g{w}{m}")).alias(f"g{w}{m}") for m in names for w in ("old", "new")])
     if guards_change:
         rows = state.store.keep(rows, f"{state.tree.ids[node]}.products")
-    change = lambda p: nonzero(rows.select(*node.vars, *[(F.col(f"{p}new{m}") - F.col(f"{p}old{m}")).alias(m) for m in names]))
-    return touched, change(""), change("g") if guards_change else None
+    change = lambda p, sums: nonzero(rows.select(*node.vars, *[(F.col(f"{p}new{m}") - F.col(f"{p}old{m}")).alias(m) for m in sums]))
+    return touched, change("", names), change("g", measures(state.segments[node, GUARD][0])) if guards_change else None
 
 
 def _old_and_new(state: TreeState, child: Node, touched: DataFrame, delta: DataFrame | None, names: list[str]) -> DataFrame:

@@ -1,0 +1,67 @@
+"""Registered queries against DuckDB on the smallest tables, the facade, the SQL reader and plan shapes."""
+
+import os
+
+import duckdb
+import pytest
+from pyspark.sql import functions as F
+
+import __spark_entry__ as entry
+from livejoin import hypergraph as H
+from livejoin import workloads as W
+from livejoin.aggregates import check_aggregate
+from livejoin.api import LiveQuery
+from livejoin.query import query_from_sql
+
+SF = "/root/testdata/sf0.001"
+NAMES = ["static_three_stage_fj1f", "static_reduced_fj1f", "dyn_fj4", "dyn_x10", "delta_x2", "lookup_fj4", "agg_aq9", "agg_dq22", "sub_aq13_nested", "base_higher_order_x2", "class_workloads", "class_covers", "z_join", "rel_asof", "rel_interval", "rel_stream_maintained_join"]
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_registered_query_equals_sql(spark, name):
+    con = duckdb.connect()
+    for f in os.listdir(SF):
+        con.execute(f"CREATE VIEW {f.removesuffix('.parquet')} AS SELECT * FROM '{SF}/{f}'")
+    got = entry.queries()[name](spark, SF)
+    want = con.execute(entry.oracle_sql()[name])
+    columns = sorted(got.columns)
+    names = [c[0] for c in want.description]
+    assert sorted(names) == columns
+    key = lambda rows: sorted(repr(tuple(float(x) if isinstance(x, float) else x for x in r)) for r in rows)
+    assert key([tuple(r[c] for c in columns) for r in got.collect()]) == key([tuple(r[names.index(c)] for c in columns) for r in want.fetchall()])
+
+
+def test_facade(spark):
+    q = query_from_sql("SELECT c.c_custkey, o.o_orderkey FROM customer c, orders o WHERE c.c_custkey = o.o_custkey AND o.o_orderstatus = 'F'", {"customer": ["c_custkey"], "orders": ["o_orderkey", "o_custkey", "o_orderstatus"]})
+    tables = {t: spark.read.parquet(f"{SF}/{t}.parquet") for t in ("customer", "orders")}
+    live = LiveQuery(q).load(spark, tables)
+    want = tables["orders"].where("o_orderstatus = 'F'").count()
+    assert live.result().count() == want == live.count().first()[0] and live.nonempty() and live.result(5).count() == 5
+    out = live.query.atom("o").vars
+    one = live.result().limit(1).collect()[0]
+    change = live.changes({"o": spark.createDataFrame([(*[one[v] for v in out], -1)], ", ".join(f"{v} long" for v in out) + ", __m long")})
+    assert [r["__m"] for r in change.collect()] == [-1] and live.result().count() == want - 1
+    assert "constant delay" in live.explain()
+    with pytest.raises(ValueError):
+        query_from_sql("SELECT a.x FROM a, b WHERE a.x < b.y", {"a": ["x"], "b": ["y"]})
+
+
+def test_cover_and_refusals(spark):
+    q = H.join_query({"R": "ab", "S": "bc"}, "ac")
+    live = LiveQuery(q)
+    z = lambda vs, rows: spark.createDataFrame([(*r, 1) for r in rows], ", ".join(f"{v} long" for v in vs) + ", __m long")
+    live.load_leaves({"R": z("ab", [(1, 1), (1, 2)]), "S": z("bc", [(1, 5), (2, 5)])})
+    assert [(r.a, r.c, r["__m"]) for r in live.result().collect()] == [(1, 5, 2)]
+    with pytest.raises(ValueError):
+        LiveQuery(H.join_query({"R": "xy", "S": "yz", "T": "xz"}))
+    with pytest.raises(ValueError):
+        check_aggregate("min")
+
+
+def test_filters_reach_the_scan(spark):
+    w = W.AGGREGATES["aq3"]
+    plan = W.leaves(spark, SF, w)["customer"]._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [IsNotNull(c_mktsegment), EqualTo(c_mktsegment,BUILDING)" in plan and "c_acctbal" not in plan
+    stream = W.make_stream(spark, SF, W.JOINS["fj4"], batches=5)
+    lines = sum(stream(k)["lineitem"].agg(F.sum("__m")).first()[0] or 0 for k in range(5))
+    assert lines == spark.read.parquet(f"{SF}/lineitem.parquet").count()
