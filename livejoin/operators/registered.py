@@ -212,3 +212,80 @@ def _maintained_stream(s, d):
 
 
 add("stream_maintained_join", _maintained_stream, "SELECT o_custkey AS C, o_orderkey AS O, event_id AS E, CAST(1 AS BIGINT) AS mult FROM orders JOIN events ON user_id = o_custkey")
+
+
+def _stream_stream(s, d, e):
+    clicks = e.where("event_type = 'click'").select(F.col("user_id").alias("u"), F.col("ts").alias("c_ts"), F.col("event_id").alias("click")).withWatermark("c_ts", "40 days")
+    bought = e.where("event_type = 'purchase'").select("user_id", F.col("ts").alias("p_ts"), F.col("event_id").alias("purchase")).withWatermark("p_ts", "40 days")
+    return clicks.join(bought, F.expr("u = user_id AND p_ts >= c_ts AND p_ts <= c_ts + INTERVAL 6 HOURS")).select("click", "purchase")
+
+
+add("stream_stream_join", _stream(_stream_stream), "SELECT c.event_id AS click, p.event_id AS purchase FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 6 HOUR")
+
+
+def _late(s, d):
+    """Two batches, the later days first: rows of the second are late if they lie two days before the newest of the first."""
+    from livejoin.streaming import late_rows
+
+    events = t(s, d, "events").select("event_id", "ts")
+    first, second = events.where("ts >= TIMESTAMP_NTZ '2024-01-16 00:00:00'"), events.where("ts < TIMESTAMP_NTZ '2024-01-16 00:00:00'")
+    newest = first.agg(F.max("ts")).first()[0]
+    _, none = late_rows(first, "ts", None, "2 DAYS")
+    _, late = late_rows(second, "ts", newest, "2 DAYS")
+    return none.union(late).select("event_id")
+
+
+add("stream_late_rows", _late, "SELECT event_id FROM events WHERE ts < TIMESTAMP '2024-01-16 00:00:00' AND ts < (SELECT max(ts) - INTERVAL 2 DAY FROM events)")
+
+
+def _expiry(s, d):
+    """A sliding content of 300 event numbers, moved in three steps; counts per user."""
+    from livejoin.streaming import expiring
+    from livejoin.zset import M, zadd, zproject
+
+    rows, content, last = t(s, d, "events").select("event_id", "user_id"), None, None
+    for now in (250, 500, 640):
+        change = expiring(rows, "event_id", last, now, 300)
+        content, last = (change if content is None else zadd(content, change)), now
+    return zproject(content, ["user_id"]).select("user_id", F.col(M).alias("n"))
+
+
+add("expiry", _expiry, "SELECT user_id, count(*) AS n FROM events WHERE event_id > 340 AND event_id <= 640 GROUP BY user_id")
+
+
+def _stateful(s, d):
+    """Orders and purchases per customer from one stream of changes; a tenth of the orders is taken out again."""
+    from livejoin.streaming import stateful_join
+
+    base = f"{shared_dir(s)}/stateful-{uuid.uuid4().hex}"
+    row = lambda df, c, i, rel, m: df.select(F.col(c).alias("C"), F.lit(rel).alias("rel"), F.col(i).alias("id"), F.lit(m).cast("long").alias("m"))
+    orders, events = t(s, d, "orders").where("o_orderkey % 4 = 0"), t(s, d, "events").where("event_type = 'purchase'")
+    for part in (row(orders, "o_custkey", "o_orderkey", "left", 1), row(events, "user_id", "event_id", "right", 1), row(orders.where("o_orderkey % 40 = 0"), "o_custkey", "o_orderkey", "left", -1)):
+        part.coalesce(1).write.mode("append").parquet(f"{base}/in")
+    stream = s.readStream.schema("C long, rel string, id long, m long").option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    out = stateful_join(stream)
+    out.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/log").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema(out.schema).parquet(f"{base}/out").groupBy("C", "l", "r").agg(F.sum("m").alias("m")).where("m <> 0")
+
+
+add("stream_stateful_join", _stateful, "SELECT o_custkey AS C, o_orderkey AS l, event_id AS r, CAST(1 AS BIGINT) AS m FROM orders JOIN events ON user_id = o_custkey WHERE event_type = 'purchase' AND o_orderkey % 4 = 0 AND o_orderkey % 40 <> 0")
+
+
+def _cursor(s, d):
+    """The first k result tuples of each key, by a table function over the key's two sides."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="O long, E long")
+    class Cursor:
+        def eval(self, left: list, right: list, k: int):
+            for n, (o, e) in enumerate((o, e) for o in left for e in right):
+                if n >= k:
+                    return
+                yield o, e
+
+    s.udtf.register("livejoin_cursor", Cursor)
+    sides = t(s, d, "orders").groupBy(F.col("o_custkey").alias("C")).agg(F.sort_array(F.collect_list("o_orderkey")).alias("os")).join(t(s, d, "events").groupBy(F.col("user_id").alias("C")).agg(F.sort_array(F.collect_list("event_id")).alias("es")), "C")
+    return s.sql("SELECT C, O, E FROM {sides}, LATERAL livejoin_cursor(os, es, 3)", sides=sides)
+
+
+add("cursor", _cursor, "SELECT o_custkey AS C, o_orderkey AS O, event_id AS E FROM orders JOIN events ON user_id = o_custkey QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey, event_id) <= 3")

@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Mapping
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from livejoin.jointree import JoinTree
 from livejoin.maintain import apply_update
 from livejoin.query import ConjunctiveQuery
 from livejoin.state import TreeState, build_state, load_atom
 from livejoin.store import FileStore
+from livejoin.zset import M, zadd
 
 
 def run_stream(spark: SparkSession, query: ConjunctiveQuery, tree: JoinTree, first: Mapping[str, DataFrame], stream: DataFrame, atom: str, base: str, on_change=None) -> TreeState:
@@ -27,3 +31,40 @@ def run_stream(spark: SparkSession, query: ConjunctiveQuery, tree: JoinTree, fir
 
     stream.writeStream.foreachBatch(feed).option("checkpointLocation", f"{base}/log").trigger(availableNow=True).start().awaitTermination()
     return held["state"]
+
+
+def late_rows(batch: DataFrame, at: str, newest_before, delay: str) -> tuple[DataFrame, DataFrame]:
+    """Rows of a batch in time, and those older than the newest of the batches before by more than the delay. The late ones may be dropped and counted, or taken in as a correction: to the state they are an update like any other."""
+    if newest_before is None:
+        return batch, batch.limit(0)
+    line = F.lit(newest_before) - F.expr(f"INTERVAL {delay}")
+    return batch.where(F.col(at) >= line), batch.where(F.col(at) < line)
+
+
+def expiring(rows: DataFrame, at: str, last, now, horizon: int) -> DataFrame:
+    """Signed rows that move a sliding content from (last - horizon, last] to (now - horizon, now]: what has come in, and what has gone out. Times are numbers; last is None at the start."""
+    held = rows.where((F.col(at) > now - horizon) & (F.col(at) <= now)).withColumn(M, F.lit(1).cast("long"))
+    if last is None:
+        return held
+    gone = rows.where((F.col(at) > last - horizon) & (F.col(at) <= last)).withColumn(M, F.lit(-1).cast("long"))
+    return zadd(held, gone)
+
+
+def stateful_join(stream: DataFrame, key: str = "C") -> DataFrame:
+    """A two-atom join on one variable, kept in the streaming state of each key: rows (key, rel 'left' or 'right', id, m) in, changes (key, l, r, m) of the result out. All views of this simple tree hold the key, so one partitioning serves them. Keys whose state outgrows a task belong in a stored tree."""
+
+    def change(k, batches, state):
+        held = json.loads(state.get[0]) if state.exists else {"left": {}, "right": {}}
+        out = []
+        for batch in batches:
+            for rel, id_, m in zip(batch["rel"], batch["id"], batch["m"], strict=True):
+                other = held["right" if rel == "left" else "left"]
+                out += [(k[0], int(id_), int(o), int(m) * n) if rel == "left" else (k[0], int(o), int(id_), int(m) * n) for o, n in other.items()]
+                mine = held[rel]
+                mine[str(id_)] = mine.get(str(id_), 0) + int(m)
+                if not mine[str(id_)]:
+                    del mine[str(id_)]
+        state.update((json.dumps(held),))
+        yield pd.DataFrame(out, columns=[key, "l", "r", "m"]).astype("int64")
+
+    return stream.groupBy(key).applyInPandasWithState(change, f"{key} long, l long, r long, m long", "held string", "append", "NoTimeout")
