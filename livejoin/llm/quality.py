@@ -135,8 +135,11 @@ def classify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sa
                 raw = batch.column(0)[k].as_py()
                 yield pa.RecordBatch.from_arrays([pa.array([posterior[votes(raw)]]), pa.array([document_features(raw).astype(np.float32).tobytes()], pa.binary())], names=["target", "features"])
 
-    chosen = docs.select(text.alias("text"), F.xxhash64(F.col(text_col)).alias("order")).orderBy("order", F.octet_length("text")).limit(sample_rows)
-    rows = chosen.select("text").mapInArrow(featured, "target double, features binary").collect()  # 16 KiB a row
+    # The sample: texts of least hash, each once, so copies weigh nothing. Only hashes are sorted, the texts stay where they are.
+    order = F.xxhash64(text)
+    last = docs.select(order.alias("order")).distinct().orderBy("order").limit(sample_rows).agg(F.max("order")).first()[0]
+    chosen = docs.select(text.alias("text"), order.alias("order")).where(F.col("order") <= last).groupBy("order").agg(F.first("text").alias("text"))
+    rows = chosen.select("text").mapInArrow(featured, "target double, features binary").collect()  # sample_rows rows of 16 KiB
     weights, bias = fit(np.stack([np.frombuffer(r.features, np.float32) for r in rows]), np.array([r.target for r in rows]))
     again = float(weights[crc32(b"again") % DIMENSIONS]) * 4
 
