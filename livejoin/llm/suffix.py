@@ -156,9 +156,14 @@ def repeats(contexts: np.ndarray, low: np.ndarray, high: np.ndarray, doc: np.nda
     if not len(row):
         return row, row, row
     up, down = _powers()
-    sums = np.zeros((len(contexts), width + 1), np.uint64)
-    np.cumsum(_BYTE[contexts] * down[:width], axis=1, out=sums[:, 1:])
-    window = _mix((sums[row, col + length] - sums[row, col]) * up[col])
+    window, at = np.empty(len(row), np.uint64), np.cumsum(np.append(0, count))
+    for k in range(0, len(contexts), 1 << 13):  # a few contexts at a time: their running sums take far more room than they do
+        end = min(len(contexts), k + (1 << 13))
+        sums = np.zeros((end - k, width + 1), np.uint64)
+        np.cumsum(_BYTE[contexts[k:end]] * down[:width], axis=1, out=sums[:, 1:])
+        part = slice(at[k], at[end])
+        r, c = row[part] - k, col[part]
+        window[part] = _mix((sums[r, c + length] - sums[r, c]) * up[c])
     order = np.lexsort((doc[row], window))
     first = _runs(window[order])
     sizes = np.diff(first, append=len(order))
