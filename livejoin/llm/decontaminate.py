@@ -1,6 +1,6 @@
 """Benchmark decontamination: windows of the size of an item, compared by SimHash, then exactly.
 
-1. Word shingles of all documents are hashed and met with those of the items. A window of an item's size can be similar to it only if they share shingles, so the windows looked at are those in which a shared shingle stands where the item has it.
+1. Word shingles of all documents are hashed and met with those of the items. A window of an item's size can have the asked similarity only if enough of its shingles are among the item's, so windows at all places are counted over and those that reach the count are looked at. Similarity grows only where a shared shingle comes in, so the first of the most similar windows starts the text or ends with a shared shingle. A text shorter than the item is one window.
 2. Each such window gets a 64-bit SimHash of its shingles. Fingerprints are cut into eight blocks; two that differ in at most `radius` bits agree in some block up to radius // 8 bits. Items are entered under all those neighbours of each block, windows look up their own blocks, so every pair within the radius meets; pairs beyond it are passed over.
 3. The rest are compared exactly: the sum of the smaller over the sum of the larger weights of all shingles, a shingle's weight being the number of times it occurs.
 
@@ -59,8 +59,34 @@ def _blocks(fp: str) -> Column:
     return F.array(*[F.struct(F.lit(k).alias("block"), F.shiftrightunsigned(fp, 8 * k).bitwiseAND(F.lit(255)).cast("int").alias("value")) for k in range(BLOCKS)])
 
 
+def _places(seeds: DataFrame, similarity: float) -> DataFrame:
+    """(key, place) from shared shingles (key, item, size, total, width, at, hash): windows in which enough shingles are the item's.
+
+    The number of those bounds the weight in common from above, the number of distinct ones from below, so a window whose upper bound is under the best lower bound of the pair is passed over.
+    """
+    met = seeds.groupBy("key", "item", "size", "total", "width").agg(F.sort_array(F.collect_set(F.struct("at", "hash"))).alias("met"))
+    most = F.col("size") - F.col("width") + 1
+    had = F.least("size", "total") - F.col("width") + 1
+    met = met.withColumn("most", most).withColumn("had", had).withColumn("least", F.greatest(F.lit(1), F.ceil(F.lit(similarity / (1 + similarity)) * (most + had) - 1e-9).cast("int"))).where(F.size("met") >= F.col("least"))
+
+    def window(k: Column) -> Column:
+        """The window that ends with the k-th shared shingle."""
+        start = F.greatest(F.element_at("met", k)["at"] - F.col("had") + 1, F.lit(0))
+        first = F.greatest(k - F.col("had") + 1, F.lit(1))
+        inside = F.filter(F.slice("met", first, k - first + 1), lambda x: x["at"] >= start)
+        return F.struct(start.alias("start"), F.size(inside).alias("upper"), F.size(F.array_distinct(F.transform(inside, lambda x: x["hash"]))).alias("lower"))
+
+    met = met.withColumn("windows", F.transform(F.sequence(F.col("least"), F.size("met")), window))
+    # All shingles in the first window, which no shared shingle needs to end.
+    start = F.filter("met", lambda x: x["at"] < F.col("had"))
+    met = met.withColumn("windows", F.array_append("windows", F.struct(F.lit(0).alias("start"), F.size(start).alias("upper"), F.size(F.array_distinct(F.transform(start, lambda x: x["hash"]))).alias("lower"))))
+    met = met.withColumn("best", F.greatest(F.array_max(F.transform("windows", lambda x: x["lower"])), F.col("least")))
+    met = met.select("key", "size", F.least("size", "total").alias("length"), "width", F.explode(F.filter("windows", lambda x: x["upper"] >= F.col("best"))).alias("w"))
+    return met.select("key", F.struct(F.col("w.start").alias("start"), "size", "length", "width").alias("place"))
+
+
 def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = 5, similarity: float = 0.8, radius: int = 23, small: int = 2_000_000) -> DataFrame:
-    """(id, item, start, n_words, similarity): for each document and item the most similar window of the item's number of words, the first of equals, if at least `similarity`.
+    """(id, item, start, n_words, similarity): for each document and item the most similar window of the item's number of words (the whole text if it has fewer), the first of equals, if at least `similarity`.
 
     Letters are folded, words part at spaces, tabs and line ends; an item of fewer than `width` words is one shingle. Items without words (null or empty) match nothing, null texts hold nothing. Rows with equal ids count as one document; a null id is an id of its own. Items may have up to 32,767 words. Empty tables give an empty result; other columns are not read.
     """
@@ -71,15 +97,15 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
     seeds = None
     for w in [x[0] for x in listed.select("width").distinct().collect()]:  # at most `width` rows
         own = _shingle_hashes(listed.where(F.col("width") == w), w)
-        own = own.select("size", F.posexplode("hashes").alias("offset", "hash")).distinct()
+        own = own.select("item", "size", F.explode("hashes").alias("hash")).distinct()
         if own.limit(small + 1).count() <= small:
             own = F.broadcast(own)
         met = _shingle_hashes(rows.select(key.alias("key"), words_of(F.col("text")).alias("words")), w).select("key", F.size("words").alias("total"), F.posexplode_outer("hashes").alias("at", "hash")).join(own, "hash")
-        met = met.where("at >= offset and at - offset + size <= total").select("key", F.struct((F.col("at") - F.col("offset")).alias("start"), F.col("size").cast("int").alias("size"), F.lit(w).alias("width")).alias("place"))
+        met = met.select("key", "item", F.col("size").cast("int").alias("size"), "total", F.lit(w).alias("width"), "at", "hash")
         seeds = met if seeds is None else seeds.union(met)
     if seeds is None:
         return docs.select(F.col(id_col).alias("id")).crossJoin(items.select(F.col(item_col).alias("item"))).limit(0).select("id", "item", F.lit(0).alias("start"), F.lit(0).alias("n_words"), F.lit(0.0).alias("similarity"))
-    places = written(seeds.distinct().groupBy("key").agg(F.collect_list("place").alias("places")), "places")
+    places = written(_places(seeds, similarity).groupBy("key").agg(F.collect_set("place").alias("places")), "places")
     if places.limit(100_001).count() <= 100_000:
         places = F.broadcast(places)
     windows = (
@@ -87,9 +113,9 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
         .join(places, "key")
         .select("id", words_of(F.col("text")).alias("words"), "places")
         .select("id", "words", F.explode("places").alias("place"))
-        .where(F.col("place.start") + F.col("place.size") <= F.size("words"))
-        .select("id", "place.*", F.slice("words", F.col("place.start") + 1, F.col("place.size")).alias("words"))
-        .select("id", "start", "size", _shingles("words", F.col("width")).alias("shingles"))
+        .where(F.col("place.start") + F.col("place.length") <= F.size("words"))
+        .select("id", "place.*", F.slice("words", F.col("place.start") + 1, F.col("place.length")).alias("words"))
+        .select("id", "start", "size", "length", _shingles("words", F.col("width")).alias("shingles"))
         .distinct()
     )
     # The same passage in many documents is one window: it is fingerprinted and compared once.
@@ -106,8 +132,8 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
     common = F.aggregate(F.array_distinct("item_shingles"), F.lit(0), lambda total, s: total + F.least(occurs("shingles", s), occurs("item_shingles", s)))
     compared = pairs.join(unlike, ["window", "size"]).join(texts, ["item", "size"]).select("window", "size", "shingles", "item", common.alias("common"), (F.size("shingles") + F.size("item_shingles")).alias("both"))
     compared = compared.select("window", "size", "shingles", "item", (F.col("common") / (F.col("both") - F.col("common"))).alias("similarity")).where(F.col("similarity") >= similarity)
-    found = windows.join(compared, ["window", "size", "shingles"]).groupBy("id", "item").agg(F.min(F.struct((-F.col("similarity")).alias("less"), "start", "size")).alias("best"))
-    return found.select("id", "item", F.col("best.start").alias("start"), F.col("best.size").alias("n_words"), (-F.col("best.less")).alias("similarity"))
+    found = windows.join(compared, ["window", "size", "shingles"]).groupBy("id", "item").agg(F.min(F.struct((-F.col("similarity")).alias("less"), "start", "length")).alias("best"))
+    return found.select("id", "item", F.col("best.start").alias("start"), F.col("best.length").alias("n_words"), (-F.col("best.less")).alias("similarity"))
 
 
 def op8_benchmark_decontamination(spark, sf_dir: str) -> DataFrame:

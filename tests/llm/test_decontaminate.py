@@ -57,3 +57,36 @@ def test_empty(spark):
     assert decontaminate.contaminated(docs, items.where("false")).count() == 0
     assert decontaminate.contaminated(docs.where("false"), items).count() == 0
     assert decontaminate.contaminated(docs, items).count() == 1
+
+
+def test_shortened_and_turned_items(spark):
+    """Items without some of their words at both edges of a text, alone, and with their halves exchanged, against windows at all places."""
+    rng = random.Random(11)
+    words = lambda n: [rng.choice("abcdefghijklmnop") * rng.randint(1, 4) for _ in range(n)]
+    items = [(k, words(n)) for k, n in enumerate((25, 40, 60, 90, 150))]
+    docs, n = [], 0
+    for _, item in items:
+        for cut in (1, 2, 3):
+            for body in (item[cut:] + words(9), words(9) + item[:-cut], item[cut:], item[:-cut], words(7) + item[cut:] + words(8), item[: len(item) // 2] + item[len(item) // 2 + cut :], words(5) + item[len(item) // 2 :] + item[: len(item) // 2] + words(5)):
+                docs.append((n, " ".join(body)))
+                n += 1
+    items = [(k, " ".join(w)) for k, w in items]
+    got = decontaminate.contaminated(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")).collect()
+    want = brute(docs, items)
+    for i, t in docs:  # a text with fewer words than the item is a window itself
+        for j, x in items:
+            if (i, j) not in want and len(t.split()) < len(x.split()):
+                want |= {(i, j): v for v in brute_whole(t, x)}
+    assert {(r.id, r.item): round(r.similarity, 9) for r in got} == {k: round(v, 9) for k, v in want.items()}
+    assert len(want) > 80
+
+
+def brute_whole(text, item, limit=0.8):
+    a, b = ({}, {})
+    for out, w in ((a, text.lower().split()), (b, item.lower().split())):
+        for k in range(len(w) - 4):
+            s = tuple(w[k : k + 5])
+            out[s] = out.get(s, 0) + 1
+    both = sum(min(c, b.get(s, 0)) for s, c in a.items())
+    v = both / (sum(a.values()) + sum(b.values()) - both)
+    return [v] if v >= limit else []
