@@ -6,6 +6,7 @@ Sums of one atom's values are taken in its leaf, before any join (the atom's `__
 from __future__ import annotations
 
 from collections.abc import Sequence
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -13,8 +14,8 @@ from pyspark.sql import functions as F
 from livejoin.enumerate import enumerate_delta, enumerate_result, group_from_crown
 from livejoin.maintain import apply_update
 from livejoin.query import AggregateQuery
-from livejoin.state import TreeState
-from livejoin.zset import M, consolidate, measures, negate, zadd, zproject, zsemijoin
+from livejoin.state import TreeState, View
+from livejoin.zset import M, consolidate, measures, negate, zadd, zproject
 
 UNSUPPORTED = ("min", "max")
 
@@ -34,22 +35,26 @@ def read_array(array: DataFrame, query: AggregateQuery) -> DataFrame:
 
 
 class AggregateView:
-    """The aggregate array of a query over a state. post_filter: a condition across atoms that is taken on the result's rows, since it is no equality."""
+    """The aggregate array of a query over a state: segments that add up, dealt by the group, so a step appends its change. post_filter: a condition across atoms that is taken on the result's rows, since it is no equality."""
 
     def __init__(self, query: AggregateQuery, state: TreeState, post_filter: str | None = None):
         self.query, self.state, self.post_filter = query, state, post_filter
-        rows = enumerate_result(state) if post_filter or not set(query.group) == set(state.tree.root.vars) else group_from_crown(state, query.group)
-        self.array = state.store.keep(self._grouped(rows), "array")
+        rows = enumerate_result(state) if post_filter else group_from_crown(state, query.group)
+        self.view = View(state.store, "array", query.group, [state.store.keep(self._grouped(rows), "array", query.group)])
         self.last: DataFrame | None = None
 
+    @property
+    def array(self) -> DataFrame:
+        return self.view.whole()
+
     def _grouped(self, rows: DataFrame) -> DataFrame:
         return zproject(rows.where(self.post_filter) if self.post_filter else rows, self.query.group)
 
     def apply_step(self, update: dict[str, DataFrame], validate: bool = False) -> DataFrame:
         """One atom, one sign: the change of the array, which is also added to it."""
         self.state, delta = apply_update(self.state, update, validate=validate)
-        self.last = self.state.store.keep(self._grouped(enumerate_delta(delta)), "array.delta")
-        self.array = self.state.store.keep(zadd(self.array, self.last), "array")
+        self.last = self.state.store.keep(self._grouped(enumerate_delta(delta)), "array.delta", self.query.group)
+        self.view.add(self.last)
         return self.last
 
     def result(self) -> DataFrame:
@@ -72,14 +77,17 @@ def refresh_groups(rows: DataFrame, array: DataFrame, touched: DataFrame, group:
     return array.join(keys, list(group), "left_anti").unionByName(fresh)
 
 
-def membership_change(array: DataFrame, change: DataFrame, key: Sequence[str], condition: str, negated: bool = False) -> DataFrame:
-    """Signed set of keys that come to meet, or cease to meet, a condition on their sums, as a sub-query atom needs it. Only touched groups are read. negated: for NOT IN over keys that are groups."""
-    touched = change.select(*key).distinct()
-    near = lambda z: zsemijoin(z, touched, key, key)
+def _touched(view: View, change: DataFrame, key: Sequence[str]) -> DataFrame:
+    """Values of the groups that a change touches, from their buckets. Groups are unique in a change."""
+    return consolidate(reduce(DataFrame.unionByName, view.near(change, key, key)))
+
+
+def membership_change(view: View, change: DataFrame, key: Sequence[str], condition: str, negated: bool = False) -> DataFrame:
+    """Signed set of keys that come to meet, or cease to meet, a condition on their sums, as a sub-query atom needs it: view is the array before the change. Only touched groups are read. negated: for NOT IN over keys that are groups."""
     test = F.expr(condition) & (F.col(M) != 0)
     test = ~test if negated else test
     members = lambda z: z.where(test).select(*key, F.lit(1).cast("long").alias(M))
-    old = near(array)
+    old = _touched(view, change, key)
     return consolidate(members(zadd(old, change)).unionByName(negate(members(old))))
 
 
@@ -88,9 +96,16 @@ def members(array: DataFrame, key: Sequence[str], condition: str) -> DataFrame:
     return array.where(F.expr(condition) & (F.col(M) != 0)).select(*key, F.lit(1).cast("long").alias(M))
 
 
-def exchanged(array: DataFrame, change: DataFrame, key: Sequence[str], values: dict[str, str]) -> DataFrame:
-    """For an aggregate over aggregates: each touched group's old values taken out and its new ones added, as rows of the outer query."""
-    touched = change.select(*key).distinct()
-    old = zsemijoin(array, touched, key, key)
+def exchanged(view: View, change: DataFrame, key: Sequence[str], values: dict[str, str]) -> DataFrame:
+    """For an aggregate over aggregates: each touched group's old values taken out and its new ones added, as rows of the outer query. view: the array before the change."""
+    old = _touched(view, change, key)
     row = lambda z, sign: z.where(F.col(M) != 0).select(*[F.expr(e).alias(v) for v, e in values.items()], F.lit(sign).cast("long").alias(M))
     return consolidate(row(zadd(old, change), 1).unionByName(row(old, -1)))
+
+
+def with_dependents(array: DataFrame, keys: Sequence[tuple[DataFrame, str]], group: Sequence[str]) -> DataFrame:
+    """Group variables that a key determines, attached when the array is read: keys are (dimension, its key), each dimension having one row for each value of its key. The array is kept by the keys alone, so the tree needs neither the dimensions nor a wider output; sums are taken again over the group. Values of a key that a dimension lacks go, as in a join."""
+    out = array.where(F.col(M) != 0)
+    for dimension, key in keys:
+        out = out.join(dimension, key)
+    return zproject(out, group)

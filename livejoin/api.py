@@ -4,14 +4,14 @@ from __future__ import annotations
 
 from collections.abc import Mapping, Sequence
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 
 from livejoin import hypergraph as H
 from livejoin.enumerate import enumerate_delta_batch, enumerate_result, is_nonempty, lookup, result_count
 from livejoin.jointree import JoinTree
 from livejoin.maintain import apply_update
 from livejoin.query import ConjunctiveQuery
-from livejoin.state import build_state, load_atom
+from livejoin.state import TreeState, build_state, load_atom
 from livejoin.zset import variables, zproject
 
 
@@ -32,8 +32,13 @@ class LiveQuery:
         self.state = build_state(self.query, self.tree, leaves, self.store)
         return self
 
-    def apply(self, update: Mapping[str, DataFrame], batch_id: str | None = None) -> LiveQuery:
-        self.state, _ = apply_update(self.state, update, batch_id)
+    def open(self) -> LiveQuery:
+        """Goes on from the latest version of the store."""
+        self.state = TreeState.open(self.query, self.tree, self.store)
+        return self
+
+    def apply(self, update: Mapping[str, DataFrame], batch_id: str | tuple[str, int] | None = None, validate: bool = True) -> LiveQuery:
+        self.state, _ = apply_update(self.state, update, batch_id, validate)
         return self
 
     def changes(self, update: Mapping[str, DataFrame]) -> DataFrame:
@@ -41,6 +46,10 @@ class LiveQuery:
         self.state, change = enumerate_delta_batch(self.state, update)
         return self._asked(change)
 
+    def top(self, order: Sequence[Column], k: int) -> DataFrame:
+        """The first k rows of the result in an order, sorted when read."""
+        return self.result().orderBy(*order).limit(k)
+
     def _asked(self, rows: DataFrame) -> DataFrame:
         return rows if set(self.asked.out) == set(self.query.out) else zproject(rows, self.asked.out)
 

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 
 from livejoin.jointree import Node
 from livejoin.maintain import DeltaState, apply_update, split_update
-from livejoin.state import TreeState
-from livejoin.zset import M, consolidate, measures, variables, zadd, zjoin
+from livejoin.state import LIVE, TreeState
+from livejoin.zset import M, consolidate, measures, variables, zantijoin, zjoin, zsemijoin, zsub
 
 
 def _crown(state: TreeState) -> set[Node]:
@@ -26,9 +26,9 @@ def _unnumbered(z: DataFrame) -> DataFrame:
     return z.select(*variables(z), *[F.lit(1).cast("long").alias(c) for c in measures(z)])
 
 
-def _read(state: TreeState, live, up, limit: int | None = None) -> DataFrame:
+def _read(state: TreeState, live, up, limit: int | None = None, crown: set[Node] | None = None, out: Sequence[str] | None = None) -> DataFrame:
     """Joins the crown top-down, each node by the variables it shares with its parent. Every tuple of a view has partners in all views below, so no row that is read is in vain, and a limit may be taken after each join."""
-    crown = _crown(state)
+    crown = _crown(state) if crown is None else crown
     cut = lambda df: df.limit(limit) if limit is not None else df
 
     def grow(rows: DataFrame, node: Node) -> DataFrame:
@@ -45,7 +45,7 @@ def _read(state: TreeState, live, up, limit: int | None = None) -> DataFrame:
     top = cut(live(root))
     has_children = any(c in crown for c in root.children)
     rows = grow(_unnumbered(top), root) if has_children else top
-    return rows.select(*state.query.out, *measures(rows))
+    return rows.select(*(state.query.out if out is None else out), *measures(rows))
 
 
 def enumerate_result(state: TreeState, limit: int | None = None) -> DataFrame:
@@ -84,46 +84,59 @@ def enumerate_delta(delta: DeltaState) -> DataFrame:
     Such changes don't cancel below, so each row read belongs to the output. For other updates use enumerate_delta_batch.
     """
     before = delta.before
-    live = lambda n: delta.live.get(n) if n in delta.live else before.live(n)
-    up = lambda n: delta.up.get(n) if n in delta.up else before.up(n)
+    live = lambda n: delta.live[n] if n in delta.live else before.live(n)
+    up = lambda n: delta.up[n] if n in delta.up else before.up(n)
     if before.tree.root not in delta.live:
         return enumerate_result(before).limit(0)
-    crown = _crown(before)
-
-    def mixed(rows: DataFrame, node: Node) -> DataFrame:
-        for c in node.children:
-            inside = c in crown
-            below = inside and any(x in crown for x in c.children)
-            view = (live(c) if inside else up(c))
-            rows = zjoin(rows, _unnumbered(view) if below else view, c.pvar, before.private)
-            if below:
-                rows = mixed(rows, c)
-        return rows
-
-    root = before.tree.root
-    top = live(root)
-    rows = mixed(_unnumbered(top), root) if any(c in crown for c in root.children) else top
-    return rows.select(*before.query.out, *measures(rows))
+    return _read(before, live, up)
 
 
-def enumerate_delta_batch(state: TreeState, update: Mapping[str, DataFrame], validate: bool = True) -> tuple[TreeState, DataFrame]:
-    """State after any update, and the change of the result. The update is taken in steps of one atom and one sign; each step's change is exact because the query is linear in that atom, and the steps' changes add up."""
-    total = None
+def enumerate_delta_batch(state: TreeState, update: Mapping[str, DataFrame], validate: bool = True, batch_id: str | tuple[str, int] | None = None) -> tuple[TreeState, DataFrame]:
+    """State after any update, and the change of the result. The update is taken in steps of one atom and one sign; each step's change is exact because the query is linear in that atom, and the steps' changes add up. The steps are published as one version; a batch id that the store knows changes nothing."""
+    if state.store.knows(batch_id):
+        return state, enumerate_result(state).limit(0)
+    changes = [enumerate_result(state).limit(0)]
     for step in split_update(update):
-        state, delta = apply_update(state, step, validate=validate)
-        change = enumerate_delta(delta)
-        total = change if total is None else total.unionByName(change)
-    return state, consolidate(total)
+        state, delta = apply_update(state, step, validate=validate, publish=False)
+        changes.append(enumerate_delta(delta))
+    state.publish(batch_id)
+    return state, consolidate(reduce(DataFrame.unionByName, changes))
 
 
 def group_from_crown(state: TreeState, group: Sequence[str]) -> DataFrame:
-    """Grouped sums read from the tree: the whole view if the group is the root's variables."""
-    root = state.tree.root
-    if set(group) == set(root.vars):
-        return state.live(root).select(*group, *measures(state.live(root)))
+    """Grouped sums read from the tree: if some nodes connected to the root hold exactly the group's variables, from those and the sums of what hangs below them; the root's view alone if the group is its variables. Else the result is enumerated and summed."""
+    crown = state.tree.crown(group)
+    if crown is not None and all(state.keeps_live(n) for n in crown):
+        return _read(state, state.live, state.up, crown=set(crown), out=group)
     rows = enumerate_result(state)
     return consolidate(rows.select(*group, *measures(rows)))
 
 
-def materialise(rows: DataFrame, change: DataFrame) -> DataFrame:
-    return zadd(rows, change)
+def dangling(state: TreeState, atom: str, live=None) -> DataFrame:
+    """Tuples of an atom without partners in the rest of the query, for an outer join that keeps them. The atom must be a child of the root and hold its variables. live: the root's view, if another than the state's."""
+    leaf, root = state.tree.leaf(atom), state.tree.root
+    if leaf not in root.guards:
+        raise ValueError(f"{atom} isn't a guard of the root")
+    return zantijoin(state.live(leaf), state.live(root) if live is None else live, root.vars, state.private)
+
+
+def enumerate_left_outer(state: TreeState, atom: str) -> DataFrame:
+    """The result of the left outer join that keeps all tuples of an atom: the inner result, and the dangling tuples with nulls for what other atoms would give."""
+    rows = enumerate_result(state)
+    alone = dangling(state, atom)
+    return rows.unionByName(alone.select(*[F.col(c) if c in alone.columns else F.lit(None).cast(rows.schema[c].dataType).alias(c) for c in rows.columns]))
+
+
+def dangling_delta(delta: DeltaState, after: TreeState, atom: str) -> DataFrame:
+    """Change of the dangling tuples by an update: only tuples whose root key changed, or that changed themselves, are looked at."""
+    before, root, leaf = delta.before, after.tree.root, after.tree.leaf(atom)
+    keys = [delta.live[n].select(*root.vars) for n in (root, leaf) if n in delta.live]
+    if not keys:
+        return after.live(leaf).limit(0)
+    keys = after.store.keep(reduce(DataFrame.unionByName, keys).distinct(), "dangling.keys", root.vars)
+
+    def near(state: TreeState) -> DataFrame:
+        mine, tops = (reduce(DataFrame.unionByName, state.views[n, LIVE].near(keys, root.vars, state.private)) if set(n.pvar) == set(root.vars) else zsemijoin(state.live(n), keys, root.vars, state.private) for n in (leaf, root))
+        return zantijoin(consolidate(mine), consolidate(tops), root.vars, state.private)
+
+    return zsub(near(after), near(before))

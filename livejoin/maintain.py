@@ -4,13 +4,15 @@ from __future__ import annotations
 
 from collections.abc import Mapping
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from livejoin.jointree import Node
-from livejoin.state import GUARD, LIVE, UP, TreeState, leaf_zset
-from livejoin.zset import M, consolidate, measures, negate, nonzero, zadd, zjoin, zproject, zsemijoin
+from livejoin.state import LIVE, UP, TreeState, leaf_zset
+from livejoin.store import known_empty
+from livejoin.zset import M, consolidate, measures, negate, nonzero, zadd, zjoin, zproject
 
 
 class NegativeMultiplicity(ValueError):
@@ -39,32 +41,30 @@ def delta_atom(state: TreeState, node: Node, rows: DataFrame) -> DataFrame:
 
 
 def validate_update(state: TreeState, node: Node, delta: DataFrame) -> None:
-    """Raises NegativeMultiplicity if a tuple of the atom would count less than 0. Reads the old tuples of the deleted keys only."""
-    taken = delta.where(F.col(M) < 0)
-    old = state.live(node).select(*node.vars, F.col(M).alias("__old"))
-    test = None
-    for v in node.vars:
-        t = F.col(f"__k_{v}").eqNullSafe(F.col(v))
-        test = t if test is None else test & t
-    asked = taken.select(*[F.col(v).alias(f"__k_{v}") for v in node.vars], F.col(M).alias("__less"))
-    both = asked.join(old, test if test is not None else F.lit(True), "left")
-    bad = both.where(F.coalesce("__old", F.lit(0)) + F.col("__less") < 0).limit(1).collect()
+    """Raises NegativeMultiplicity if a tuple of the atom would count less than 0. Reads the buckets of the deleted keys only."""
+    taken = delta.where(F.col(M) < 0).select(*node.vars, M)
+    if taken.isEmpty():
+        return
+    keys = taken.select(*node.pvar).distinct() if node.pvar else taken.select(F.lit(1).alias("__any")).limit(1)
+    old = reduce(DataFrame.unionByName, [p.select(*node.vars, M) for p in state.views[node, LIVE].near(keys, node.pvar, state.private)])
+    bad = consolidate(old.unionByName(taken)).where(F.col(M) < 0).limit(1).collect()
     if bad:
         raise NegativeMultiplicity(f"{node.atom.name}: {bad[0].asDict()}")
 
 
 def touched_keys(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame]) -> DataFrame:
-    """Tuples over the node's variables whose product may change: keys of changed guards, and old or new guard tuples that a changed fan-out child reaches."""
-    found = None
-    for c in node.guards:
+    """Tuples over the node's variables whose product may change: keys of changed guards, and old or new guard tuples that a changed fan-out child reaches, read from the guard's buckets for that child."""
+    found = [deltas[c].select(*node.vars) for c in node.guards if c in deltas]
+    if len(found) == 1 and not any(c in deltas for c in node.fanout):
+        guard = next(c for c in node.guards if c in deltas)
+        found[0]._segment = getattr(deltas[guard], "_segment", None)
+        return found[0]
+    kinds = {key: kind for kind, key in state.guard_kinds(node)}
+    for c in node.fanout:
         if c in deltas:
-            keys = deltas[c].select(*node.vars)
-            found = keys if found is None else found.union(keys)
-    fan = [c for c in node.fanout if c in deltas]
-    for c in fan:
-        reach = zsemijoin(state.guard(node), deltas[c].select(*c.pvar), c.pvar, state.private).select(*node.vars)
-        found = reach if found is None else found.union(reach)
-    return found.distinct()
+            reach = state.views[node, kinds[tuple(sorted(c.pvar))]].near(deltas[c], c.pvar, state.private)
+            found += [r.select(*node.vars) for r in reach]
+    return state.store.keep(reduce(DataFrame.unionByName, found).distinct(), f"{state.tree.ids[node]}.touched", node.vars)
 
 
 def delta_inner(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame], mode: str = "touched") -> tuple[DataFrame, DataFrame, DataFrame | None]:
@@ -72,12 +72,12 @@ def delta_inner(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame],
 
     mode 'touched': old and new products at the touched keys, side by side in one chain of joins, subtracted. mode 'telescope': one term for each changed child, with new views before it and old ones after.
     """
-    touched = state.store.keep(touched_keys(state, node, deltas), f"{state.tree.ids[node]}.touched")
+    touched = touched_keys(state, node, deltas)
     guards_change = state.has_guard(node) and any(c in deltas for c in node.guards)
     if mode == "telescope":
         new = lambda c: zadd(state.up(c), deltas[c]) if c in deltas else state.up(c)
         return touched, _telescope(state, node, deltas, new, False), _telescope(state, node, deltas, new, True) if guards_change else None
-    names = list(dict.fromkeys(m for c in node.children for m in measures(state.segments[c, UP][0])))
+    names = list(dict.fromkeys(m for c in node.children for m in state.views[c, UP].measures))
     rows = None
     for c in [*node.guards, *node.fanout]:
         view = _old_and_new(state, c, touched, deltas.get(c), names)
@@ -96,23 +96,21 @@ def delta_inner(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame],
     if guards_change:
         rows = state.store.keep(rows, f"{state.tree.ids[node]}.products")
     change = lambda p, sums: nonzero(rows.select(*node.vars, *[(F.col(f"{p}new{m}") - F.col(f"{p}old{m}")).alias(m) for m in sums]))
-    return touched, change("", names), change("g", measures(state.segments[node, GUARD][0])) if guards_change else None
+    return touched, change("", names), change("g", state.views[node, state.guard_kinds(node)[0][0]].measures) if guards_change else None
 
 
 def _old_and_new(state: TreeState, child: Node, touched: DataFrame, delta: DataFrame | None, names: list[str]) -> DataFrame:
-    """A child's values at touched keys before and after, in one pass over its segments: only touched rows of a segment are kept, and the small side is what is broadcast or shuffled against it."""
-    have = measures(state.segments[child, UP][0])
+    """A child's values at touched keys before and after, in one pass over its segments: only the touched keys' buckets of a segment are read, and the small side is what is broadcast or shuffled against it."""
+    have = state.views[child, UP].measures
     value = lambda m: F.col(m) if m in have else F.col(M)
     both = lambda z, old: z.select(*child.pvar, *[(value(m) if w == "new" or old else F.lit(0).cast("long")).alias(f"{w}{m}") for m in names for w in ("old", "new")])
     keys = touched.select(*child.pvar).distinct() if set(child.pvar) != set(touched.columns) else touched
-    parts = [both(zsemijoin(z, keys, child.pvar, state.private), True) for z in state.segments[child, UP]]
+    parts = [both(z, True) for z in state.views[child, UP].near(keys, child.pvar, state.private)]
     if delta is not None:
         parts.append(both(delta, False))
-    rows = parts[0]
-    for p in parts[1:]:
-        rows = rows.unionByName(p)
     if len(parts) == 1:
-        return rows
+        return parts[0]
+    rows = reduce(DataFrame.unionByName, parts)
     sums = [F.sum(f"{w}{m}").alias(f"{w}{m}") for m in names for w in ("old", "new")]
     return rows.groupBy(*child.pvar).agg(*sums) if child.pvar else rows.agg(*sums)
 
@@ -134,37 +132,44 @@ def _telescope(state: TreeState, node: Node, deltas: Mapping[Node, DataFrame], n
     return total
 
 
-def apply_update(state: TreeState, update: Mapping[str, DataFrame], batch_id: str | None = None, validate: bool = True, mode: str = "touched") -> tuple[TreeState, DeltaState]:
-    """The state after an update and what changed. update: signed rows (variables, __m, sums) of each changed atom.
+def apply_update(state: TreeState, update: Mapping[str, DataFrame], batch_id: str | tuple[str, int] | None = None, validate: bool = True, mode: str = "touched", publish: bool = True) -> tuple[TreeState, DeltaState]:
+    """The state after an update and what changed. update: signed rows (variables, __m, sums) of each changed atom. publish: makes it the next version; else the caller does, after further steps.
 
     All changes are computed from the state as it was and kept before any is added. A batch id that the store knows is passed over. Nodes without a changed descendant aren't read.
     """
-    delta = DeltaState(state.copy())
-    if batch_id is not None and batch_id in state.store.committed():
+    delta, store = DeltaState(state.copy()), state.store
+    if store.knows(batch_id):
         return state, delta
-    for node in state.tree.nodes:
-        if node.atom:
-            if node.atom.name not in update:
-                continue
-            change = state.store.keep(delta_atom(state, node, update[node.atom.name]), f"{state.label(node, LIVE)}.delta")
-            if validate:
-                validate_update(state, node, change)
-            touched, guard_change = change.select(*node.vars), None
-        else:
-            deltas = {c: delta.up[c] for c in node.children if c in delta.up}
-            if not deltas:
-                continue
-            touched, change, guard_change = delta_inner(state, node, deltas, mode)
-            change = state.store.keep(change, f"{state.label(node, LIVE)}.delta")
-        delta.live[node], delta.touched[node] = change, touched
+    added: list[tuple[Node, str, DataFrame]] = []
+    leaves = [n for n in state.tree.leaves if n.atom.name in update]
+    changes = store.keep_all([(delta_atom(state, n, update[n.atom.name]), f"{state.label(n, LIVE)}.delta", n.pvar) for n in leaves])
+    for node, change in zip(leaves, changes, strict=True):
+        if known_empty(change):
+            continue
+        if validate:
+            validate_update(state, node, change)
+        delta.live[node], delta.touched[node] = change, change.select(*node.vars)
+        delta.up[node] = change if state.same_up(node) else store.keep(zproject(change, node.pvar), f"{state.label(node, UP)}.delta", node.pvar)
+        added += [(node, LIVE, change), (node, UP, delta.up[node])]
+    for node in state.tree.inner:
+        deltas = {c: delta.up[c] for c in node.children if c in delta.up and not known_empty(delta.up[c])}
+        if not deltas:
+            continue
+        delta.touched[node], change, guard_change = delta_inner(state, node, deltas, mode)
+        wanted = [(LIVE, node.pvar, change)] if state.keeps_live(node) else []
+        wanted += [] if state.same_up(node) else [(UP, node.pvar, zproject(change, node.pvar))]
+        wanted += [(kind, key, guard_change) for kind, key in state.guard_kinds(node)] if guard_change is not None else []
+        kept = dict(zip([w[0] for w in wanted], store.keep_all([(z, f"{state.label(node, kind)}.delta", key) for kind, key, z in wanted]), strict=True))
+        delta.live[node] = kept.get(LIVE, change)
+        delta.up[node] = kept.get(UP, delta.live[node])
         if guard_change is not None:
-            delta.guard[node] = state.store.keep(guard_change, f"{state.label(node, GUARD)}.delta")
-        delta.up[node] = state.store.keep(zproject(change, node.pvar), f"{state.label(node, UP)}.delta") if set(node.pvar) != set(node.vars) else change
+            delta.guard[node] = kept[state.guard_kinds(node)[0][0]]
+        added += [(node, kind, z) for kind, z in kept.items() if not known_empty(z)]
     after = state.copy()
-    for kind, changes in ((LIVE, delta.live), (UP, delta.up), (GUARD, delta.guard)):
-        for node, change in changes.items():
-            after.add(node, kind, change)
-    after.publish(batch_id)
+    for node, kind, change in added:
+        after.add(node, kind, change)
+    if publish:
+        after.publish(batch_id)
     return after, delta
 
 

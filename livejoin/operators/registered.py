@@ -10,7 +10,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from livejoin import operators as op
-from livejoin.store import shared_dir
+from livejoin import sources
+from livejoin.store import FileStore, shared_dir
 
 Q: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -41,14 +42,14 @@ def same(name: str, sql: str, *tables: str) -> None:
     add(name, run, plain)
 
 
-add("scan", lambda s, d: op.scan(s, d, "orders", ["o_orderkey", "o_custkey"], "o_orderstatus = 'F'"), "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderstatus = 'F'")
+add("scan", lambda s, d: sources.scan(s, d, "orders", ["o_orderkey", "o_custkey"], "o_orderstatus = 'F'"), "SELECT o_orderkey, o_custkey FROM orders WHERE o_orderstatus = 'F'")
 
 
 def _text(fmt: str) -> Callable[[SparkSession, str], DataFrame]:
     def run(s, d):
         path = f"{shared_dir(s)}/text-{uuid.uuid4().hex}"
         t(s, d, "nation").write.format(fmt).save(path)
-        return op.scan_text(s, path, fmt, "n_nationkey int, n_name string, n_regionkey int")
+        return sources.scan_text(s, path, fmt, "n_nationkey int, n_name string, n_regionkey int")
 
     return run
 
@@ -60,7 +61,7 @@ add("json_lines", _text("json"), "SELECT * FROM nation")
 def _sink(s, d):
     path = f"{shared_dir(s)}/sink-{uuid.uuid4().hex}"
     rows = t(s, d, "orders").select("o_orderkey", "o_custkey", "o_orderstatus")
-    rows.repartition("o_orderstatus").sortWithinPartitions("o_custkey").write.partitionBy("o_orderstatus").parquet(path)
+    sources.write_result(rows, path, ["o_orderstatus"], ["o_custkey"])
     return s.read.parquet(path).where("o_orderstatus = 'P'").select("o_orderkey", "o_custkey")
 
 
@@ -74,19 +75,19 @@ for _s in (None, "broadcast", "shuffle_hash", "merge"):
 add("semi", lambda s, d: t(s, d, "orders").join(t(s, d, "lineitem").where("l_quantity > 45"), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem WHERE l_quantity > 45)")
 add("anti", lambda s, d: t(s, d, "documents").join(t(s, d, "labels"), "doc_id", "left_anti").select("doc_id"), "SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)")
 for _h in ("left", "right", "full"):
-    same(f"outer_{_h}", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM <customer> WHERE c_custkey % 3 <> 0) c {_h.upper()} OUTER JOIN (SELECT * FROM <orders> WHERE o_orderkey % 5 = 0) o ON c_custkey = o_custkey", "customer", "orders")
+    same(f"outer_{_h}", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM <customer> WHERE c_mktsegment = 'BUILDING') c {_h.upper()} OUTER JOIN (SELECT * FROM <orders> WHERE o_orderstatus = 'P') o ON c_custkey = o_custkey", "customer", "orders")
 same("cross", "SELECT r_regionkey, n_nationkey FROM <region> CROSS JOIN <nation>", "region", "nation")
 same("theta", "SELECT s_suppkey, n_nationkey FROM <supplier> JOIN <nation> ON s_acctbal > 300 * n_nationkey", "supplier", "nation")
 
 
 def _interval(s, d):
     day = F.unix_date(F.to_date("o_orderdate"))
-    events = t(s, d, "events").select("event_id", (F.unix_date(F.to_date("ts")) % 40 + 9500).cast("long").alias("at"))
-    spans = t(s, d, "orders").where("o_orderkey % 50 = 0").select("o_orderkey", day.cast("long").alias("low"), (day + 5).cast("long").alias("high"))
+    events = t(s, d, "events").where("event_type = 'purchase'").select("event_id", (F.unix_date(F.to_date("ts")) % 40 + 9500).cast("long").alias("at"))
+    spans = t(s, d, "orders").select("o_orderkey", day.cast("long").alias("low"), (day + 5).cast("long").alias("high"))
     return op.interval_join(events, spans, "at", "low", "high", 7).select("event_id", "o_orderkey")
 
 
-add("interval", _interval, "WITH e AS (SELECT event_id, date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) % 40 + 9500 AS at_ FROM events), o AS (SELECT o_orderkey, date_diff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) AS low FROM orders WHERE o_orderkey % 50 = 0) SELECT event_id, o_orderkey FROM e JOIN o ON at_ >= low AND at_ < low + 5")
+add("interval", _interval, "WITH e AS (SELECT event_id, date_diff('day', DATE '1970-01-01', CAST(ts AS DATE)) % 40 + 9500 AS at_ FROM events WHERE event_type = 'purchase'), o AS (SELECT o_orderkey, date_diff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) AS low FROM orders) SELECT event_id, o_orderkey FROM e JOIN o ON at_ >= low AND at_ < low + 5")
 
 
 def _asof(s, d):
@@ -101,7 +102,17 @@ same("sums", "SELECT l_returnflag, count(*) AS n, CAST(sum(l_quantity) AS DOUBLE
 same("min_max", "SELECT l_suppkey, min(l_extendedprice) AS low, max(l_shipdate) AS last FROM <lineitem> GROUP BY l_suppkey", "lineitem")
 same("moments", "SELECT event_type, round(stddev_samp(value), 6) AS sd, round(var_pop(value), 4) AS vp, round(corr(value, CAST(user_id AS DOUBLE)), 6) AS r FROM <events> GROUP BY event_type", "events")
 same("distinct_counts", "SELECT l_suppkey, count(DISTINCT l_partkey) AS parts, CAST(sum(DISTINCT l_linenumber) AS BIGINT) AS numbers FROM <lineitem> GROUP BY l_suppkey", "lineitem")
-add("approximate", lambda s, d: t(s, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"), F.percentile_approx("value", 0.5).alias("median")))
+
+
+def _approximate(s, d):
+    """Approximate aggregates next to exact ones: whether the error is within what they promise."""
+    near = t(s, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id", 0.02).alias("users"), F.percentile_approx("value", 0.5, 10_000).alias("middle"))
+    exact = t(s, d, "events").groupBy("event_type").agg(F.count_distinct("user_id").alias("n_users"), F.count("*").alias("n"))
+    below = t(s, d, "events").join(near, "event_type").groupBy("event_type").agg(F.sum((F.col("value") <= F.col("middle")).cast("long")).alias("below"))
+    return near.join(exact, "event_type").join(below, "event_type").select("event_type", (F.abs(F.col("users") - F.col("n_users")) <= 0.1 * F.col("n_users")).alias("users_near"), (F.abs(F.col("below") / F.col("n") - 0.5) <= 0.01).alias("middle_near"))
+
+
+add("approximate", _approximate, "SELECT event_type, true AS users_near, true AS middle_near FROM events GROUP BY event_type")
 add("collect", lambda s, d: t(s, d, "conversations").groupBy("conv_id").agg(F.array_join(F.sort_array(F.collect_set("role")), ",").alias("roles"), F.max_by("role", "turn").alias("last"), F.bool_or(F.col("role") == "system").alias("system")), "SELECT conv_id, array_to_string(list_sort(list(DISTINCT role)), ',') AS roles, arg_max(role, turn) AS last, bool_or(role = 'system') AS system FROM conversations GROUP BY conv_id")
 same("filtered_sums", "SELECT l_suppkey, count(*) FILTER (WHERE l_returnflag = 'R') AS returned, CAST(sum(CASE WHEN l_linestatus = 'O' THEN 1 ELSE 0 END) AS BIGINT) AS open FROM <lineitem> GROUP BY l_suppkey", "lineitem")
 for _g, _x in (("rollup", "ROLLUP (p_type, p_brand)"), ("cube", "CUBE (p_type, p_brand)"), ("sets", "GROUPING SETS ((p_type), (p_brand), ())")):
@@ -150,11 +161,19 @@ add("pandas_groups", lambda s, d: t(s, d, "events").select("user_id", "event_id"
 
 
 def _view(s, d):
-    t(s, d, "customer").select("c_custkey", "c_nationkey").createOrReplaceTempView("livejoin_customers")
-    return s.sql("SELECT c_nationkey, count(*) AS n FROM livejoin_customers GROUP BY c_nationkey")
+    """A maintained join, published after updates under a name that SQL reads."""
+    from livejoin import workloads as W
+    from livejoin.api import LiveQuery
+
+    w = W.JOINS["x2"]
+    live = LiveQuery(w.query, w.join_tree, store=FileStore(s)).load_leaves(W.leaves(s, d, w, W.FIRST))
+    for update in W.batches(s, d, w):
+        live.apply(update, validate=False)
+    live.publish_view("livejoin_partners")
+    return s.sql("SELECT N, count(*) AS partners FROM livejoin_partners GROUP BY N")
 
 
-add("published_view", _view, "SELECT c_nationkey, count(*) AS n FROM customer GROUP BY c_nationkey")
+add("published_view", _view, "SELECT s_nationkey AS N, count(*) AS partners FROM supplier JOIN customer ON c_nationkey = s_nationkey WHERE s_suppkey % 10 NOT IN (0, 1) AND c_custkey % 10 NOT IN (0, 1) GROUP BY s_nationkey")
 
 
 def _stream(make) -> Callable[[SparkSession, str], DataFrame]:
@@ -191,7 +210,7 @@ def _windows(kind: str) -> Callable[[SparkSession, str], DataFrame]:
 _CLOSED = "(SELECT max(ts) - INTERVAL 2 DAY FROM events)"
 add("stream_tumbling", _windows("tumbling"), f"SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY date_trunc('day', ts), event_type HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= {_CLOSED}")
 add("stream_sliding", _windows("sliding"), f"WITH w AS (SELECT date_trunc('day', ts) - INTERVAL 1 DAY * k AS start, event_type FROM events CROSS JOIN (VALUES (0), (1)) v(k)) SELECT strftime(start, '%Y-%m-%d') AS day, event_type, count(*) AS n FROM w GROUP BY start, event_type HAVING start + INTERVAL 2 DAY <= {_CLOSED}")
-add("stream_session", _windows("session"))
+add("stream_session", _windows("session"), f"WITH g AS (SELECT event_type, ts, CASE WHEN ts - lag(ts) OVER w <= INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts)), n AS (SELECT *, sum(new) OVER (PARTITION BY event_type ORDER BY ts RANGE UNBOUNDED PRECEDING) AS k FROM g) SELECT strftime(min(ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM n GROUP BY event_type, k HAVING max(ts) + INTERVAL 1 HOUR <= {_CLOSED}")
 
 
 def _maintained_stream(s, d):
@@ -224,57 +243,65 @@ add("stream_stream_join", _stream(_stream_stream), "SELECT c.event_id AS click,
 
 
 def _late(s, d):
-    """Two batches, the later days first: rows of the second are late if they lie two days before the newest of the first."""
-    from livejoin.streaming import late_rows
+    """A stream that brings the later days first: rows of the second batch that lie two days before the newest of the first are late. They are stored aside, as many as the query returns."""
+    from livejoin.streaming import late_split
 
+    base = f"{shared_dir(s)}/late-{uuid.uuid4().hex}"
     events = t(s, d, "events").select("event_id", "ts")
-    first, second = events.where("ts >= TIMESTAMP_NTZ '2024-01-16 00:00:00'"), events.where("ts < TIMESTAMP_NTZ '2024-01-16 00:00:00'")
-    newest = first.agg(F.max("ts")).first()[0]
-    _, none = late_rows(first, "ts", None, "2 DAYS")
-    _, late = late_rows(second, "ts", newest, "2 DAYS")
-    return none.union(late).select("event_id")
+    for part in ("ts >= TIMESTAMP_NTZ '2024-01-16 00:00:00'", "ts < TIMESTAMP_NTZ '2024-01-16 00:00:00'"):
+        events.where(part).coalesce(1).write.mode("append").parquet(f"{base}/in")
+    stream = sources.stream_updates(s, f"{base}/in", events.schema)
+    split = late_split(stream, "ts", "2 DAYS", f"{base}/newest", lambda late: late.write.mode("append").parquet(f"{base}/late"))
+    sources.stream_to(stream, lambda batch, k: split(batch, k).write.mode("append").parquet(f"{base}/kept"), f"{base}/log")
+    kept, late = (s.read.schema(events.schema).parquet(f"{base}/{x}").select("event_id", F.lit(x == "late").alias("late")) for x in ("kept", "late"))
+    return kept.union(late)
 
 
-add("stream_late_rows", _late, "SELECT event_id FROM events WHERE ts < TIMESTAMP '2024-01-16 00:00:00' AND ts < (SELECT max(ts) - INTERVAL 2 DAY FROM events)")
+add("stream_late_rows", _late, "SELECT event_id, ts < TIMESTAMP '2024-01-16 00:00:00' AND ts < (SELECT max(ts) - INTERVAL 2 DAY FROM events) AS late FROM events")
 
 
 def _expiry(s, d):
-    """A sliding content of 300 event numbers, moved in three steps; counts per user."""
+    """A sliding content of half the table's range of event numbers, moved over the whole range in four steps; counts per user."""
     from livejoin.streaming import expiring
     from livejoin.zset import M, zadd, zproject
 
     rows, content, last = t(s, d, "events").select("event_id", "user_id"), None, None
-    for now in (250, 500, 640):
-        change = expiring(rows, "event_id", last, now, 300)
+    low, high = rows.agg(F.min("event_id"), F.max("event_id")).first()
+    for k in (1, 2, 3, 4):
+        now = low + (high - low) * k // 4
+        change = expiring(rows, "event_id", last, now, (high - low) // 2)
         content, last = (change if content is None else zadd(content, change)), now
     return zproject(content, ["user_id"]).select("user_id", F.col(M).alias("n"))
 
 
-add("expiry", _expiry, "SELECT user_id, count(*) AS n FROM events WHERE event_id > 340 AND event_id <= 640 GROUP BY user_id")
+add("expiry", _expiry, "SELECT user_id, count(*) AS n FROM events WHERE event_id > (SELECT max(event_id) - (max(event_id) - min(event_id)) // 2 FROM events) GROUP BY user_id")
 
 
 def _stateful(s, d):
-    """Orders and purchases per customer from one stream of changes; a tenth of the orders is taken out again."""
+    """Orders and purchases per customer from one stream of changes; pending orders are taken out again."""
     from livejoin.streaming import stateful_join
 
     base = f"{shared_dir(s)}/stateful-{uuid.uuid4().hex}"
     row = lambda df, c, i, rel, m: df.select(F.col(c).alias("C"), F.lit(rel).alias("rel"), F.col(i).alias("id"), F.lit(m).cast("long").alias("m"))
-    orders, events = t(s, d, "orders").where("o_orderkey % 4 = 0"), t(s, d, "events").where("event_type = 'purchase'")
-    for part in (row(orders, "o_custkey", "o_orderkey", "left", 1), row(events, "user_id", "event_id", "right", 1), row(orders.where("o_orderkey % 40 = 0"), "o_custkey", "o_orderkey", "left", -1)):
+    orders, events = t(s, d, "orders"), t(s, d, "events").where("event_type = 'purchase'")
+    for part in (row(orders, "o_custkey", "o_orderkey", "left", 1), row(events, "user_id", "event_id", "right", 1), row(orders.where("o_orderstatus = 'P'"), "o_custkey", "o_orderkey", "left", -1)):
         part.coalesce(1).write.mode("append").parquet(f"{base}/in")
     stream = s.readStream.schema("C long, rel string, id long, m long").option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
     out = stateful_join(stream)
     out.writeStream.format("parquet").option("path", f"{base}/out").option("checkpointLocation", f"{base}/log").outputMode("append").trigger(availableNow=True).start().awaitTermination()
-    return s.read.schema(out.schema).parquet(f"{base}/out").groupBy("C", "l", "r").agg(F.sum("m").alias("m")).where("m <> 0")
+    return s.read.schema(out.schema).parquet(f"{base}/out").groupBy("C", F.col("left").alias("l"), F.col("right").alias("r")).agg(F.sum("m").alias("m")).where("m <> 0")
 
 
-add("stream_stateful_join", _stateful, "SELECT o_custkey AS C, o_orderkey AS l, event_id AS r, CAST(1 AS BIGINT) AS m FROM orders JOIN events ON user_id = o_custkey WHERE event_type = 'purchase' AND o_orderkey % 4 = 0 AND o_orderkey % 40 <> 0")
+add("stream_stateful_join", _stateful, "SELECT o_custkey AS C, o_orderkey AS l, event_id AS r, CAST(1 AS BIGINT) AS m FROM orders JOIN events ON user_id = o_custkey WHERE event_type = 'purchase' AND o_orderstatus <> 'P'")
 
 
 def _cursor(s, d):
-    """The first k result tuples of each key, by a table function over the key's two sides."""
+    """The first k result tuples of each key of a maintained join, by a table function. Of each side only a key's first k tuples are read from the stored views, so no key is gathered whole."""
     from pyspark.sql.functions import udtf
 
+    from livejoin import workloads as W
+    from livejoin.experiments import maintained
+
     @udtf(returnType="O long, E long")
     class Cursor:
         def eval(self, left: list, right: list, k: int):
@@ -284,8 +311,52 @@ def _cursor(s, d):
                 yield o, e
 
     s.udtf.register("livejoin_cursor", Cursor)
-    sides = t(s, d, "orders").groupBy(F.col("o_custkey").alias("C")).agg(F.sort_array(F.collect_list("o_orderkey")).alias("os")).join(t(s, d, "events").groupBy(F.col("user_id").alias("C")).agg(F.sort_array(F.collect_list("event_id")).alias("es")), "C")
-    return s.sql("SELECT C, O, E FROM {sides}, LATERAL livejoin_cursor(os, es, 3)", sides=sides)
+    state, k = maintained(s, d, W.JOINS["x7"]), 3
+
+    def side(atom: str, v: str) -> DataFrame:
+        rows = op.top_k(state.live(state.tree.leaf(atom)), [F.col(v)], k, ["C"])
+        return rows.groupBy("C").agg(F.sort_array(F.collect_list(v)).alias(v))
+
+    sides = state.live(state.tree.root).select("C").join(side("orders", "O"), "C").join(side("events", "E"), "C")
+    return s.sql(f"SELECT C, c.O AS O, c.E AS E FROM {{sides}} s, LATERAL livejoin_cursor(s.O, s.E, {k}) c", sides=sides)
+
+
+add("cursor", _cursor, "SELECT o_custkey AS C, o_orderkey AS O, event_id AS E FROM orders JOIN events ON user_id = o_custkey WHERE o_orderkey % 10 NOT IN (0, 1) AND event_id % 10 NOT IN (0, 1) QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey, event_id) <= 3")
+
+
+def _sinks(s, d):
+    """One stream into each kind of sink; how many rows arrived where that can be told."""
+    base = f"{shared_dir(s)}/sinks-{uuid.uuid4().hex}"
+    rows = t(s, d, "events").select("event_id", "user_id")
+    rows.write.parquet(f"{base}/in")
+    stream, seen = sources.stream_updates(s, f"{base}/in", rows.schema), {}
+    sources.stream_to(stream, "noop", f"{base}/log1")
+    sources.stream_to(stream, "parquet", f"{base}/log2", f"{base}/out")
+    table = sources.stream_to(stream.groupBy("user_id").count(), "memory", f"{base}/log3", mode="complete").name
+    sources.stream_to(stream, lambda batch, k: seen.update({k: batch.count()}), f"{base}/log4")
+    return s.createDataFrame([(s.read.parquet(f"{base}/out").count(), s.table(table).agg(F.sum("count")).first()[0], sum(seen.values()))], "files long, memory long, batches long")
+
+
+add("stream_sinks", _sinks, "SELECT count(*) AS files, count(*) AS memory, count(*) AS batches FROM events")
+
+
+def _versions(s, d):
+    """Stored views as of each version of a state: rows of the changed atom."""
+    from livejoin import workloads as W
+    from livejoin.state import LIVE
+    from livejoin.zset import M
+
+    w = W.JOINS["x2"]
+    store = FileStore(s)
+    from livejoin.experiments import maintained
+
+    state = maintained(s, d, w, store=store)
+    leaf = state.tree.leaf("customer")
+    rows = [sources.read_view(store, state.label(leaf, LIVE), v).agg(F.lit(v).cast("long").alias("version"), F.sum(M).alias("n")) for v in store.versions()]
+    out = rows[0]
+    for r in rows[1:]:
+        out = out.union(r)
+    return out
 
 
-add("cursor", _cursor, "SELECT o_custkey AS C, o_orderkey AS O, event_id AS E FROM orders JOIN events ON user_id = o_custkey QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderkey, event_id) <= 3")
+add("versioned_view", _versions, "SELECT CAST(v AS BIGINT) AS version, (SELECT count(*) FROM customer WHERE CASE v WHEN 1 THEN c_custkey % 10 <= 6 WHEN 2 THEN true ELSE c_custkey % 10 NOT IN (0, 1) END) AS n FROM (VALUES (1), (2), (3)) t(v)")

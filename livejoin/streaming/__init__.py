@@ -2,43 +2,68 @@
 
 from __future__ import annotations
 
-import json
-from collections.abc import Mapping
+from collections.abc import Callable, Mapping
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from livejoin.enumerate import enumerate_delta_batch
 from livejoin.jointree import JoinTree
 from livejoin.maintain import apply_update
 from livejoin.query import ConjunctiveQuery
+from livejoin.sources import stream_to
 from livejoin.state import TreeState, build_state, load_atom
 from livejoin.store import FileStore
-from livejoin.zset import M, zadd
+from livejoin.zset import M, negate, zadd
 
+#: Batches after which folders that no recent version names are deleted.
+VACUUM = 32
 
-def run_stream(spark: SparkSession, query: ConjunctiveQuery, tree: JoinTree, first: Mapping[str, DataFrame], stream: DataFrame, atom: str, base: str, on_change=None) -> TreeState:
-    """Builds the state of `first` and feeds it with what a stream has for one atom until it is drained. The state's store and the stream's log both know a batch by its number, so a batch delivered again is passed over. on_change: called with each batch's DeltaState."""
+
+def run_stream(spark: SparkSession, query: ConjunctiveQuery, tree: JoinTree, first: Mapping[str, DataFrame], stream: DataFrame, atom: str, base: str, on_result: Callable[[DataFrame, int], None] | None = None, sign: str | None = None, validate: bool = False) -> TreeState:
+    """Feeds a state with what a stream has for one atom until it is drained, and returns it.
+
+    The state lies in `base`. Where there is none yet it is built from `first`; else its latest version is opened and goes on from there, so a run that was cut off, at whatever point, is taken up by starting it again. State and stream log both know a batch by its number: a batch delivered again is passed over. sign: SQL over the stream's columns, positive for rows that come in and negative for rows that go out; without it all come in. on_result: called with the change of the result by each batch and the batch's number; it is called again for a batch whose version was published just before a crash, with no rows.
+    """
     store = FileStore(spark, f"{base}/state")
-    held = {"state": build_state(query, tree, first, store)}
+    held = {"state": TreeState.open(query, tree, store) if store.versions() else build_state(query, tree, first, store)}
     source = query.atom(atom)
+    rows_of = lambda batch: load_atom(batch.sparkSession, source, {source.tables[0]: batch}, query)
 
     def feed(batch: DataFrame, number: int) -> None:
-        rows = load_atom(batch.sparkSession, source, {source.tables[0]: batch}, query)
-        held["state"], delta = apply_update(held["state"], {atom: rows}, batch_id=str(number), validate=False)
-        if on_change:
-            on_change(delta)
-
-    stream.writeStream.foreachBatch(feed).option("checkpointLocation", f"{base}/log").trigger(availableNow=True).start().awaitTermination()
+        rows = rows_of(batch) if sign is None else zadd(rows_of(batch.where(f"({sign}) > 0")), negate(rows_of(batch.where(f"({sign}) < 0"))))
+        if on_result:
+            held["state"], change = enumerate_delta_batch(held["state"], {atom: rows}, validate, (atom, number))
+            on_result(change, number)
+        else:
+            held["state"], _ = apply_update(held["state"], {atom: rows}, (atom, number), validate)
+        if number % VACUUM == VACUUM - 1:
+            store.vacuum()
+
+    stream_to(stream, feed, f"{base}/log")
     return held["state"]
 
 
-def late_rows(batch: DataFrame, at: str, newest_before, delay: str) -> tuple[DataFrame, DataFrame]:
-    """Rows of a batch in time, and those older than the newest of the batches before by more than the delay. The late ones may be dropped and counted, or taken in as a correction: to the state they are an update like any other."""
-    if newest_before is None:
-        return batch, batch.limit(0)
-    line = F.lit(newest_before) - F.expr(f"INTERVAL {delay}")
-    return batch.where(F.col(at) >= line), batch.where(F.col(at) < line)
+def late_split(stream: DataFrame, at: str, delay: str, base: str, on_late: Callable[[DataFrame], None]) -> Callable[[DataFrame, int], DataFrame]:
+    """For foreachBatch: gives of each batch the rows in time and hands the late ones to on_late, to be counted, stored, or taken in as a correction (to a state they are an update like any other). Late are rows older than the newest of the batches before by more than the delay, as with a watermark. The newest time is kept in `base`, one file for each batch, so a batch delivered again is split alike."""
+    spark = stream.sparkSession
+
+    def split(batch: DataFrame, number: int) -> DataFrame:
+        kind = batch.schema[at].dataType.simpleString()
+        newest = spark.read.schema(f"t {kind}").parquet(*[f"{base}/newest-{number - 1}"]).first()[0] if number else None
+        top = batch.agg(F.max(at).alias("t"))
+        if newest is not None:
+            top = top.select(F.greatest("t", F.lit(newest).cast(kind)).alias("t"))
+        top.coalesce(1).write.mode("overwrite").parquet(f"{base}/newest-{number}")
+        if newest is None:
+            return batch
+        line = F.lit(newest).cast(kind) - F.expr(f"INTERVAL {delay}")
+        on_late(batch.where(F.col(at) < line))
+        return batch.where((F.col(at) >= line) | F.col(at).isNull())
+
+    return split
 
 
 def expiring(rows: DataFrame, at: str, last, now, horizon: int) -> DataFrame:
@@ -50,21 +75,27 @@ def expiring(rows: DataFrame, at: str, last, now, horizon: int) -> DataFrame:
     return zadd(held, gone)
 
 
-def stateful_join(stream: DataFrame, key: str = "C") -> DataFrame:
-    """A two-atom join on one variable, kept in the streaming state of each key: rows (key, rel 'left' or 'right', id, m) in, changes (key, l, r, m) of the result out. All views of this simple tree hold the key, so one partitioning serves them. Keys whose state outgrows a task belong in a stored tree."""
+def stateful_join(stream: DataFrame, key: str = "C", rels: tuple[str, ...] = ("left", "right")) -> DataFrame:
+    """A star join on one variable, kept in the streaming state of each key: rows (key, rel, id, m) in, changes (key, one column for each rel, m) of the result out. All views of this simple tree hold the key, so one partitioning serves them. A batch's rows are summed for each rel and id and taken rel by rel, each against the others as they are by then; arrays do the work, a key's state is its ids and numbers. Keys whose state outgrows a task belong in a stored tree."""
+    state_type = "rel array<int>, id array<long>, m array<long>"
 
     def change(k, batches, state):
-        held = json.loads(state.get[0]) if state.exists else {"left": {}, "right": {}}
+        held = [np.asarray(x, np.int64) for x in state.get] if state.exists else [np.zeros(0, np.int64)] * 3
+        new = pd.concat(list(batches))
+        new = new.assign(rel=new["rel"].map({r: i for i, r in enumerate(rels)})).groupby(["rel", "id"], as_index=False)["m"].sum()
         out = []
-        for batch in batches:
-            for rel, id_, m in zip(batch["rel"], batch["id"], batch["m"], strict=True):
-                other = held["right" if rel == "left" else "left"]
-                out += [(k[0], int(id_), int(o), int(m) * n) if rel == "left" else (k[0], int(o), int(id_), int(m) * n) for o, n in other.items()]
-                mine = held[rel]
-                mine[str(id_)] = mine.get(str(id_), 0) + int(m)
-                if not mine[str(id_)]:
-                    del mine[str(id_)]
-        state.update((json.dumps(held),))
-        yield pd.DataFrame(out, columns=[key, "l", "r", "m"]).astype("int64")
-
-    return stream.groupBy(key).applyInPandasWithState(change, f"{key} long, l long, r long, m long", "held string", "append", "NoTimeout")
+        for r in range(len(rels)):
+            mine = new[(new["rel"] == r) & (new["m"] != 0)]
+            if mine.empty:
+                continue
+            sides = [(mine["id"].to_numpy(), mine["m"].to_numpy()) if x == r else (held[1][held[0] == x], held[2][held[0] == x]) for x in range(len(rels))]
+            at = np.indices([len(s[0]) for s in sides]).reshape(len(rels), -1)
+            out.append(pd.DataFrame({key: k[0]} | {rels[x]: sides[x][0][at[x]] for x in range(len(rels))} | {"m": np.prod([sides[x][1][at[x]] for x in range(len(rels))], axis=0)}))
+            both = pd.DataFrame({"rel": np.append(held[0], np.full(len(mine), r)), "id": np.append(held[1], mine["id"]), "m": np.append(held[2], mine["m"])}).groupby(["rel", "id"], as_index=False)["m"].sum()
+            both = both[both["m"] != 0]
+            held = [both[c].to_numpy(np.int64) for c in ("rel", "id", "m")]
+        state.update(tuple(x.tolist() for x in held))
+        yield (pd.concat(out) if out else pd.DataFrame({c: [] for c in (key, *rels, "m")})).astype("int64")
+
+    columns = "".join(f"{r} long, " for r in rels)
+    return stream.groupBy(key).applyInPandasWithState(change, f"{key} long, {columns}m long", state_type, "append", "NoTimeout")

@@ -8,14 +8,15 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from livejoin.functions import N, average, cents, gross, net, total, whole
 from livejoin.jointree import JoinTree, parse_tree
 from livejoin.query import AggregateQuery, Atom, ConjunctiveQuery
 from livejoin.state import TreeState, build_state, leaf_zset, load_atom
+from livejoin.store import FileStore
 from livejoin.zset import M, negate
 
-CENTS = "CAST(round({} * 100) AS BIGINT)"
-PRICE, DISC, TAX = CENTS.format("l_extendedprice"), CENTS.format("l_discount"), CENTS.format("l_tax")
-REVENUE = f"{PRICE} * (100 - {DISC})"
+PRICE, DISC, TAX = cents("l_extendedprice"), cents("l_discount"), cents("l_tax")
+REVENUE = net(PRICE, DISC)
 LINE_KEY = "l_orderkey * 7 + l_partkey * 3 + l_linenumber"
 #: Stand-ins for tables that aren't given: what a supplier holds of a part, and days of business, each with gaps so that facts dangle.
 PARTSUPP = f"(SELECT l_partkey AS ps_partkey, l_suppkey AS ps_suppkey, CAST(sum(l_quantity) AS BIGINT) AS ps_availqty, min({PRICE}) AS ps_cost FROM {{lineitem}} WHERE (l_partkey + l_suppkey) % 4 <> 0 GROUP BY l_partkey, l_suppkey)"
@@ -91,9 +92,6 @@ class Workload:
         return AggregateQuery(self.query, self.group, self.aggs, self.having)
 
 
-N = "__m"
-AVG = lambda s, scale=1: f"CAST(__s_{s} AS DOUBLE) / {N} / {scale}"
-SUM = lambda s, scale=1: f"CAST(__s_{s} AS DOUBLE) / {scale}"
 RUNNING = (
     atom("R", {"x": "o_orderpriority", "y": "o_custkey", "z": "o_orderkey"}, "orders", "o_orderkey"),
     atom("S", {"x": "x", "y": "y", "u": "u"}, "(SELECT o_orderpriority AS x, o_custkey AS y, count(*) AS u FROM {orders} WHERE o_orderstatus = 'F' GROUP BY o_orderpriority, o_custkey)", "y"),
@@ -113,36 +111,35 @@ JOINS: dict[str, Workload] = {
     "x1_xy": Workload(RUNNING, "[y]{[x,y]{R, S}, [y,v]{T, U}}", ("R", "T"), ("x", "y")),
     "x1_u": Workload(RUNNING, "[u]{[x,y,u]{S, [x,y]!{R}, [y]!{[y,v]{T, U}}}}", ("T", "S"), ("u",)),
     "x2": Workload((suppliers({"N": "s_nationkey", "S": "s_suppkey"}), customers({"N": "c_nationkey", "C": "c_custkey"})), "[N]{supplier, customer}", ("customer", "supplier")),
-    "x2b": Workload((lines("PO", name="L1"), lines("P", name="L2")), "[P]{L1, L2}", ("L1", "L2"), ("P",)),
-    "x6": Workload((lines("OP"), stock()), "[P]{lineitem, partsupp}", ("lineitem", "partsupp")),
+    "x2b": Workload((lines("PO", name="L1"), atom("L2", {"P": "l_partkey", "Q": "l_orderkey"}, "lineitem", LINE_KEY)), "[P]{L1, L2}", ("L1", "L2")),
     "x7": Workload((orders({"C": "o_custkey", "O": "o_orderkey"}), EVENTS_C), "[C]{orders, events}", ("events", "orders")),
     "x8": Workload((suppliers({"N": "s_nationkey", "S": "s_suppkey"}), customers({"N": "c_nationkey", "C": "c_custkey"}), orders(OC)), "[N]{supplier, [N,C]{customer, orders!}}", ("orders", "supplier")),
     "x9_documents": Workload((atom("documents", {"I": "doc_id", "A": "lang"}, "documents", "doc_id"), atom("labels", {"I": "doc_id", "Q": "quality"}, "labels", "doc_id")), "[I]{documents, labels}", ("documents", "labels")),
     "x9_conversations": Workload((atom("asked", {"I": "conv_id", "A": "turn"}, "conversations", "conv_id + turn", "role = 'user'"), atom("said", {"I": "conv_id", "B": "turn"}, "conversations", "conv_id + turn", "role = 'assistant'")), "[I]{asked, said}", ("asked", "said")),
-    "x9_embeddings": Workload((atom("E1", {"L": "label", "A": "vec_id"}, "embeddings", "vec_id"), atom("E2", {"L": "label"}, "embeddings", "vec_id")), "[L]{E1, E2}", ("E1", "E2"), ("L",)),
+    "x9_embeddings": Workload((atom("E1", {"L": "label", "A": "vec_id"}, "embeddings", "vec_id"), atom("E2", {"L": "label", "B": "vec_id"}, "embeddings", "vec_id")), "[L]{E1, E2}", ("E1", "E2")),
     "x10": Workload((atom("region", {"R": "r_regionkey"}, "region", "r_regionkey"), atom("segments", {"G": "g"}, "(SELECT DISTINCT c_mktsegment AS g FROM {customer})")), "[]{region, segments}", ("region",)),
 }
 DAYS = atom("calendar", {"D": "d"}, SHIP_DAYS, "unix_date(d)")
 AGGREGATES: dict[str, Workload] = {
-    "aq1": Workload((lines("FL", "l_shipdate <= TIMESTAMP '2001-06-01 00:00:00'", {"q": "CAST(l_quantity AS BIGINT)", "p": PRICE, "r": REVENUE, "c": f"{REVENUE} * (100 + {TAX})", "d": DISC}),), "lineitem", ("lineitem",), None, ("F", "L"),
-        {"sum_qty": SUM("q"), "sum_price": SUM("p", 100), "sum_disc_price": SUM("r", 10_000), "sum_charge": SUM("c", 1_000_000), "avg_qty": AVG("q"), "avg_price": AVG("p", 100), "avg_disc": AVG("d", 100), "n": N}),
+    "aq1": Workload((lines("FL", "l_shipdate <= TIMESTAMP '2001-06-01 00:00:00'", {"q": whole("l_quantity"), "p": PRICE, "r": REVENUE, "c": gross(REVENUE, TAX), "d": DISC}),), "lineitem", ("lineitem",), None, ("F", "L"),
+        {"sum_qty": total("q"), "sum_price": total("p", 100), "sum_disc_price": total("r", 10_000), "sum_charge": total("c", 1_000_000), "avg_qty": average("q"), "avg_price": average("p", 100), "avg_disc": average("d", 100), "n": N}),
     "aq3": Workload((customers(C_, SEGMENT), orders({"O": "o_orderkey", "C": "o_custkey", "T": "CAST(o_orderdate AS DATE)"}, "o_orderdate < TIMESTAMP '1998-03-15 00:00:00'"), lines("O", "l_shipdate > TIMESTAMP '1998-03-15 00:00:00'", {"r": REVENUE})),
-        "[O]{lineitem, [O,T]{[O,C,T]{orders, customer!}}}", ("lineitem", "orders"), ("O", "T"), ("O", "T"), {"revenue": SUM("r", 10_000)}),
-    "aq6": Workload((atom("lineitem", {}, "lineitem", LINE_KEY, f"year(l_shipdate) = 1997 AND {DISC} BETWEEN 5 AND 7 AND l_quantity < 24", {"r": f"{PRICE} * {DISC}"}),), "lineitem", ("lineitem",), None, (), {"revenue": SUM("r", 10_000), "n": N}),
-    "aq9": Workload((parts(P_, "p_name LIKE '%widget%'"), lines("OPS", None, {"r": REVENUE, "q": "CAST(l_quantity AS BIGINT)"}), stock({"q": "ps_cost"}), suppliers({"S": "s_suppkey", "N": "s_nationkey"}), orders({"O": "o_orderkey", "Y": "CAST(year(o_orderdate) AS BIGINT)"})),
+        "[O]{lineitem, [O,T]{[O,C,T]{orders, customer!}}}", ("lineitem", "orders"), ("O", "T"), ("O", "T"), {"revenue": total("r", 10_000)}),
+    "aq6": Workload((atom("lineitem", {}, "lineitem", LINE_KEY, f"year(l_shipdate) = 1997 AND {DISC} BETWEEN 5 AND 7 AND l_quantity < 24", {"r": f"{PRICE} * {DISC}"}),), "lineitem", ("lineitem",), None, (), {"revenue": total("r", 10_000), "n": N}),
+    "aq9": Workload((parts(P_, "p_name LIKE '%widget%'"), lines("OPS", None, {"r": REVENUE, "q": whole("l_quantity")}), stock({"q": "ps_cost"}), suppliers({"S": "s_suppkey", "N": "s_nationkey"}), orders({"O": "o_orderkey", "Y": "CAST(year(o_orderdate) AS BIGINT)"})),
         "[O,S]{[O,P,S]{lineitem, [P,S]!{partsupp, part!}}, [O,Y]!{orders}, [S,N]!{supplier}}", ("lineitem", "part"), ("N", "Y", "S", "O"), ("N", "Y"), {"profit": "CAST(__s_r - 100 * __s_q AS DOUBLE) / 10000"}),
     "aq12": Workload((orders(O_, None, {"high": "CASE WHEN o_orderpriority IN ('1-URGENT', '2-HIGH') THEN 1 ELSE 0 END"}), lines("FO", "year(l_shipdate) = 1997")), "[F]{[F,O]{lineitem, orders!}}", ("lineitem", "orders"), ("F",), ("F",), {"high": "__s_high", "low": f"{N} - __s_high"}),
     "aq16": Workload((stock(), parts({"P": "p_partkey", "B": "p_brand", "Y": "p_type", "Z": "p_size"}, "p_size IN (49, 14, 23, 45, 19, 3, 36, 9)")), "[P]{part, partsupp}", ("partsupp", "part"), None, ("B", "Y", "Z"), {"n": N}),
-    "dq3": Workload((lines("PD", None, {"r": REVENUE}), parts({"P": "p_partkey", "B": "p_brand"}), DAYS), "[P]{part, [P,D]{lineitem, calendar!}}", ("lineitem", "part"), ("P", "D", "B"), ("Y", "B"), {"revenue": SUM("r", 10_000)}),
-    "dq7": Workload((lines("OPD", None, {"q": "CAST(l_quantity AS BIGINT)", "p": PRICE, "d": DISC, "t": TAX}), orders(OC, "o_orderpriority IN ('1-URGENT', '2-HIGH')"), customers(C_, SEGMENT), parts({"P": "p_partkey", "A": "p_name"}), DAYS),
-        "[A]{[A,P]{part, [P]!{[O,P,D]{lineitem, calendar!, [O]!{[O,C]{orders, customer!}}}}}}", ("lineitem", "orders"), ("A",), ("A",), {"avg_qty": AVG("q"), "avg_price": AVG("p", 100), "avg_disc": AVG("d", 100), "avg_tax": AVG("t", 100)}),
+    "dq3": Workload((lines("PD", None, {"r": REVENUE}), parts({"P": "p_partkey", "B": "p_brand"}), DAYS), "[P]{part, [P,D]{lineitem, calendar!}}", ("lineitem", "part"), ("P", "D", "B"), ("Y", "B"), {"revenue": total("r", 10_000)}),
+    "dq7": Workload((lines("OPD", None, {"q": whole("l_quantity"), "p": PRICE, "d": DISC, "t": TAX}), orders(OC, "o_orderpriority IN ('1-URGENT', '2-HIGH')"), customers(C_, SEGMENT), parts({"P": "p_partkey", "A": "p_name"}), DAYS),
+        "[A]{[A,P]{part, [P]!{[O,P,D]{lineitem, calendar!, [O]!{[O,C]{orders, customer!}}}}}}", ("lineitem", "orders"), ("A",), ("A",), {"avg_qty": average("q"), "avg_price": average("p", 100), "avg_disc": average("d", 100), "avg_tax": average("t", 100)}),
     "dq19": Workload((lines("OPS", None, {"r": REVENUE}), parts({"P": "p_partkey", "B": "p_brand"}, "p_size <= 10"), orders(OC), customers(C_), suppliers(S_)),
-        "[B]{[B,P]{part, [P]!{[O,P,S]{lineitem, supplier!, [O]!{[O,C]{orders, customer!}}}}}}", ("lineitem", "supplier"), ("B",), ("B",), {"revenue": SUM("r", 10_000)}),
+        "[B]{[B,P]{part, [P]!{[O,P,S]{lineitem, supplier!, [O]!{[O,C]{orders, customer!}}}}}}", ("lineitem", "supplier"), ("B",), ("B",), {"revenue": total("r", 10_000)}),
     "dq19r": Workload((lines("OPS", None, {"r": REVENUE}), parts({"P": "p_partkey", "B": "p_brand"}, "p_size <= 10"), orders(OC), customers({"C": "c_custkey", "CN": "c_nationkey"}), suppliers({"S": "s_suppkey", "SN": "s_nationkey"})),
-        "[O,P,S]{lineitem, [P,B]!{part}, [S,SN]!{supplier}, [O,C]!{orders, [C,CN]!{customer}}}", ("lineitem", "part"), None, ("B",), {"revenue": SUM("r", 10_000)}, None, "CN <> SN"),
-    "dq22": Workload((stock({"q": "ps_availqty"}), parts({"P": "p_partkey", "Y": "p_type", "B": "p_brand", "A": "p_name"})), "[Y,B,A]{[P,Y,B,A]{part, partsupp!}}", ("partsupp", "part"), ("Y", "B", "A"), ("Y", "B", "A"), {"avg_qty": AVG("q")}, None, None, True),
-    "x3": Workload((stock(None, {"P": "ps_partkey", "S": "ps_suppkey", "X": "ps_availqty"}), lines("PS", None, {"v": "CAST(l_quantity AS BIGINT)"})), "[P,X]{[P,S,X]{partsupp, lineitem!}}", ("lineitem", "partsupp"), ("P", "X"), ("P", "X"), {"avg_qty": AVG("v"), "triple": "3 * __s_v"}),
-    "x4": Workload((lines("OP", None, {"t": "CAST(l_quantity AS BIGINT)"}), stock()), "[P]{[O,P]{lineitem}, partsupp}", ("lineitem", "partsupp"), ("O", "P"), ("O", "P"), {"sum_qty": "__s_t", "n": N}),
+        "[O,P,S]{lineitem, [P,B]!{part}, [S,SN]!{supplier}, [O,C]!{orders, [C,CN]!{customer}}}", ("lineitem", "part"), None, ("B",), {"revenue": total("r", 10_000)}, None, "CN <> SN"),
+    "dq22": Workload((stock({"q": "ps_availqty"}), parts({"P": "p_partkey", "Y": "p_type", "B": "p_brand", "A": "p_name"})), "[Y,B,A]{[P,Y,B,A]{part, partsupp!}}", ("partsupp", "part"), ("Y", "B", "A"), ("Y", "B", "A"), {"avg_qty": average("q")}, None, None, True),
+    "x3": Workload((stock(None, {"P": "ps_partkey", "S": "ps_suppkey", "X": "ps_availqty"}), lines("PS", None, {"v": whole("l_quantity")})), "[P,X]{[P,S,X]{partsupp, lineitem!}}", ("lineitem", "partsupp"), ("P", "X"), ("P", "X"), {"avg_qty": average("v"), "triple": "3 * __s_v"}),
+    "x4": Workload((lines("OP", None, {"t": whole("l_quantity")}), stock()), "[P]{[O,P]{lineitem}, partsupp}", ("lineitem", "partsupp"), ("O", "P"), ("O", "P"), {"sum_qty": "__s_t", "n": N}),
 }
 
 #: What rows of a changed atom do, by their key's last digit: there from the start, added, or taken out.
@@ -180,7 +177,7 @@ def batches(spark: SparkSession, sf_dir: str, workload: Workload) -> Iterator[di
 
 
 def start(spark: SparkSession, sf_dir: str, workload: Workload, where: str | None = FIRST, tree: JoinTree | None = None, store=None) -> TreeState:
-    return build_state(workload.query, tree or workload.join_tree, leaves(spark, sf_dir, workload, where), store)
+    return build_state(workload.query, tree or workload.join_tree, leaves(spark, sf_dir, workload, where), store or FileStore(spark))
 
 
 def joined_sql(workload: Workload, where: str | None = LEFT) -> tuple[str, str]:

@@ -107,7 +107,7 @@ def test_updates_equal_brute_force(spark, mode, atoms, out, text):
             back, _ = apply_update(after, inverse(update))
             assert rows_of(enumerate_result(back), q.out) == before
         fresh = build_state(q, tree, {n: zset(spark, vs, data[n]) for n, vs in atoms.items()})
-        for (node, kind) in fresh.segments:
+        for (node, kind) in fresh.views:
             assert rows_of(after.view(node, kind), [c for c in fresh.view(node, kind).columns if c != "__m"]) == rows_of(fresh.view(node, kind), [c for c in fresh.view(node, kind).columns if c != "__m"])
         asked = list(want)[:5] + [draw(q.out) for _ in range(5)]
         got = lookup(after, spark.createDataFrame([(*t,) for t in asked], ", ".join(f"{v} long" for v in q.out)))
@@ -140,4 +140,4 @@ def test_files_replay_and_linear_size(spark):
     state, _ = apply_update(state, update, batch_id="b1")
     state, _ = apply_update(state, update, batch_id="b1")
     assert result_count(state).first()[0] == n * n + n
-    assert FileStore(spark, store.path).committed() == {"b1"} and store.manifest()["version"] == 2
+    assert FileStore(spark, store.path).knows("b1") and store.manifest()["version"] == 2
