@@ -41,17 +41,17 @@ def _shingles(words: str, width: Column) -> Column:
     return F.transform(F.sequence(F.lit(1), F.size(words) - width + 1), lambda i: F.array_join(F.slice(words, i, width), " "))
 
 
-def _with_simhash(df: DataFrame, keys: list[str], shingles: str) -> DataFrame:
-    """(keys, fp): fingerprint by majority over the shingles. Sixteen sums of longs hold the 64 counts, four to a long."""
-    lanes, mask = [], 0x0001000100010001
-    for k in range(16):
-        lanes.append(F.sum(F.shiftrightunsigned("h", k).bitwiseAND(F.lit(mask))).alias(f"s{k}"))
+def _with_simhash(df: DataFrame, keys: list[str], shingles: str, per: int = 4) -> DataFrame:
+    """(keys, fp): fingerprint by majority over the shingles. 64 / per sums of longs hold the 64 counts, per to a long: four for up to 65,535 shingles, one for more."""
+    step = 64 // per
+    mask = sum(1 << (step * lane) for lane in range(per))
+    lanes = [F.sum(F.shiftrightunsigned("h", k).bitwiseAND(F.lit(mask).cast("long"))).alias(f"s{k}") for k in range(step)]
     counted = df.select(*keys, F.explode(shingles).alias("s")).select(*keys, F.xxhash64("s").alias("h")).groupBy(*keys).agg(F.count("*").alias("n"), *lanes)
     fp = F.lit(0).cast("long")
-    for k in range(16):
-        for lane in range(4):
-            count = F.shiftrightunsigned(f"s{k}", 16 * lane).bitwiseAND(F.lit(0xFFFF))
-            fp = fp.bitwiseOR(F.when(count * 2 > F.col("n"), F.shiftleft(F.lit(1).cast("long"), 16 * lane + k)).otherwise(F.lit(0).cast("long")))
+    for k in range(step):
+        for lane in range(per):
+            count = F.shiftrightunsigned(f"s{k}", step * lane).bitwiseAND(F.lit((1 << 16) - 1)) if per > 1 else F.col(f"s{k}")
+            fp = fp.bitwiseOR(F.when(count * 2 > F.col("n"), F.shiftleft(F.lit(1).cast("long"), step * lane + k)).otherwise(F.lit(0).cast("long")))
     return counted.select(*keys, fp.alias("fp"))
 
 
@@ -60,11 +60,11 @@ def _blocks(fp: str) -> Column:
 
 
 def _places(seeds: DataFrame, similarity: float) -> DataFrame:
-    """(key, place) from shared shingles (key, item, size, total, width, at, hash): windows in which enough shingles are the item's.
+    """(key, place) from shared shingles (key, probe, size, total, width, at, hash): windows in which enough shingles are the item's.
 
     The number of those bounds the weight in common from above, the number of distinct ones from below, so a window whose upper bound is under the best lower bound of the pair is passed over.
     """
-    met = seeds.groupBy("key", "item", "size", "total", "width").agg(F.sort_array(F.collect_set(F.struct("at", "hash"))).alias("met"))
+    met = seeds.groupBy("key", "probe", "size", "total", "width").agg(F.sort_array(F.collect_set(F.struct("at", "hash"))).alias("met"))
     most = F.col("size") - F.col("width") + 1
     had = F.least("size", "total") - F.col("width") + 1
     met = met.withColumn("most", most).withColumn("had", had).withColumn("least", F.greatest(F.lit(1), F.ceil(F.lit(similarity / (1 + similarity)) * (most + had) - 1e-9).cast("int"))).where(F.size("met") >= F.col("least"))
@@ -85,57 +85,75 @@ def _places(seeds: DataFrame, similarity: float) -> DataFrame:
     return met.select("key", F.struct(F.col("w.start").alias("start"), "size", "length", "width").alias("place"))
 
 
-def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = 5, similarity: float = 0.8, radius: int = 23, small: int = 2_000_000) -> DataFrame:
-    """(id, item, start, n_words, similarity): for each document and item the most similar window of the item's number of words (the whole text if it has fewer), the first of equals, if at least `similarity`.
-
-    Letters are folded, words part at spaces, tabs and line ends; an item of fewer than `width` words is one shingle. Items without words (null or empty) match nothing, null texts hold nothing. Rows with equal ids count as one document; a null id is an id of its own. Items may have up to 32,767 words. Empty tables give an empty result; other columns are not read.
-    """
+def _hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, item_col: str, item_text_col: str, width: int, similarity: float, radius: int, small: int) -> DataFrame:
+    """(id, row, item, best<less, start, length>): of each row of docs, known by id and hash of the text, and each item the best window."""
     listed = items.select(F.col(item_col).alias("item"), words_of(F.col(item_text_col)).alias("words")).where(F.element_at("words", 1) != "").distinct()
-    listed = written(listed.withColumn("size", F.size("words")).withColumn("width", F.least(F.col("size"), F.lit(width))), "items")
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    key = F.xxhash64("id", "text")  # Rows that collide here only look at each other's windows too.
+    # Items are known by number: ids may be null or repeated.
+    listed = written(listed.withColumn("size", F.size("words")).withColumn("width", F.least(F.col("size"), F.lit(width))).withColumn("probe", F.xxhash64("item", "words")), "items")
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("row"))
+    key = F.xxhash64("id", "row")  # Rows that collide here only look at each other's windows too.
     seeds = None
-    for w in [x[0] for x in listed.select("width").distinct().collect()]:  # at most `width` rows
+    longest = 0
+    for w, n in [(x[0], x[1]) for x in listed.groupBy("width").agg(F.max("size")).collect()]:  # at most `width` rows
+        longest = max(longest, n)
         own = _shingle_hashes(listed.where(F.col("width") == w), w)
-        own = own.select("item", "size", F.explode("hashes").alias("hash")).distinct()
+        own = own.select("probe", "size", F.explode("hashes").alias("hash")).distinct()
         if own.limit(small + 1).count() <= small:
             own = F.broadcast(own)
         met = _shingle_hashes(rows.select(key.alias("key"), words_of(F.col("text")).alias("words")), w).select("key", F.size("words").alias("total"), F.posexplode_outer("hashes").alias("at", "hash")).join(own, "hash")
-        met = met.select("key", "item", F.col("size").cast("int").alias("size"), "total", F.lit(w).alias("width"), "at", "hash")
+        met = met.select("key", "probe", F.col("size").cast("int").alias("size"), "total", F.lit(w).alias("width"), "at", "hash")
         seeds = met if seeds is None else seeds.union(met)
     if seeds is None:
-        return docs.select(F.col(id_col).alias("id")).crossJoin(items.select(F.col(item_col).alias("item"))).limit(0).select("id", "item", F.lit(0).alias("start"), F.lit(0).alias("n_words"), F.lit(0.0).alias("similarity"))
-    places = written(_places(seeds, similarity).groupBy("key").agg(F.collect_set("place").alias("places")), "places")
-    if places.limit(100_001).count() <= 100_000:
+        best = F.struct(F.lit(0.0).alias("less"), F.lit(0).alias("start"), F.lit(0).alias("length"))
+        return rows.crossJoin(items.select(F.col(item_col).alias("item")).limit(1)).limit(0).select("id", "row", "item", best.alias("best"))
+    per = 4 if longest < 1 << 16 else 1
+    places = written(_places(seeds, similarity).distinct(), "places")
+    if places.limit(small // 8 + 1).count() <= small // 8:  # a place is five numbers
         places = F.broadcast(places)
     windows = (
         rows.withColumn("key", key)
         .join(places, "key")
-        .select("id", words_of(F.col("text")).alias("words"), "places")
-        .select("id", "words", F.explode("places").alias("place"))
+        .select("id", "row", words_of(F.col("text")).alias("words"), "place")
         .where(F.col("place.start") + F.col("place.length") <= F.size("words"))
-        .select("id", "place.*", F.slice("words", F.col("place.start") + 1, F.col("place.length")).alias("words"))
-        .select("id", "start", "size", "length", _shingles("words", F.col("width")).alias("shingles"))
+        .select("id", "row", "place.*", F.slice("words", F.col("place.start") + 1, F.col("place.length")).alias("words"))
+        .select("id", "row", "start", "size", "length", _shingles("words", F.col("width")).alias("shingles"))
         .distinct()
     )
     # The same passage in many documents is one window: it is fingerprinted and compared once.
     windows = written(windows.withColumn("window", F.xxhash64("size", "shingles")), "windows")
     unlike = windows.groupBy("window", "size", "shingles").agg(F.lit(1).alias("one")).drop("one")
-    prints = _with_simhash(unlike, ["window", "size"], "shingles")
-    probes = _with_simhash(listed.select("item", "size", _shingles("words", F.col("width")).alias("shingles")), ["item", "size"], "shingles")
+    prints = _with_simhash(unlike, ["window", "size"], "shingles", per)
+    probes = _with_simhash(listed.select("probe", "size", _shingles("words", F.col("width")).alias("shingles")), ["probe", "size"], "shingles", per)
     flips = [sum(1 << b for b in c) for d in range(radius // BLOCKS + 1) for c in combinations(range(8), d)]
-    entered = probes.select("item", "size", F.col("fp").alias("item_fp"), F.explode(_blocks("fp")).alias("b")).select("item", "size", "item_fp", "b.block", F.explode(F.array(*[F.col("b.value").bitwiseXOR(F.lit(x)) for x in flips])).alias("value"))
+    entered = probes.select("probe", "size", F.col("fp").alias("item_fp"), F.explode(_blocks("fp")).alias("b")).select("probe", "size", "item_fp", "b.block", F.explode(F.array(*[F.col("b.value").bitwiseXOR(F.lit(x)) for x in flips])).alias("value"))
     looked = prints.select("window", "size", "fp", F.explode(_blocks("fp")).alias("b")).select("window", "size", "fp", "b.block", "b.value")
-    pairs = looked.join(entered, ["size", "block", "value"]).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("item_fp"))) <= radius).select("window", "size", "item").distinct()
-    texts = listed.select("item", "size", _shingles("words", F.col("width")).alias("item_shingles"))
+    pairs = looked.join(entered, ["size", "block", "value"]).where(F.bit_count(F.col("fp").bitwiseXOR(F.col("item_fp"))) <= radius).select("window", "size", "probe").distinct()
+    texts = listed.select("probe", "size", _shingles("words", F.col("width")).alias("item_shingles"))
     occurs = lambda array, s: F.size(F.filter(array, lambda x: x == s))
     common = F.aggregate(F.array_distinct("item_shingles"), F.lit(0), lambda total, s: total + F.least(occurs("shingles", s), occurs("item_shingles", s)))
-    compared = pairs.join(unlike, ["window", "size"]).join(texts, ["item", "size"]).select("window", "size", "shingles", "item", common.alias("common"), (F.size("shingles") + F.size("item_shingles")).alias("both"))
-    compared = compared.select("window", "size", "shingles", "item", (F.col("common") / (F.col("both") - F.col("common"))).alias("similarity")).where(F.col("similarity") >= similarity)
-    found = windows.join(compared, ["window", "size", "shingles"]).groupBy("id", "item").agg(F.min(F.struct((-F.col("similarity")).alias("less"), "start", "length")).alias("best"))
+    compared = pairs.join(unlike, ["window", "size"]).join(texts, ["probe", "size"]).select("window", "size", "shingles", "probe", common.alias("common"), (F.size("shingles") + F.size("item_shingles")).alias("both"))
+    compared = compared.select("window", "size", "shingles", "probe", (F.col("common") / (F.col("both") - F.col("common"))).alias("similarity")).where(F.col("similarity") >= similarity)
+    found = windows.join(compared, ["window", "size", "shingles"]).groupBy("id", "row", "probe").agg(F.min(F.struct((-F.col("similarity")).alias("less"), "start", "length")).alias("best"))
+    return found.join(listed.select("probe", "item"), "probe").select("id", "row", "item", "best")
+
+
+def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = 5, similarity: float = 0.8, radius: int = 23, small: int = 2_000_000) -> DataFrame:
+    """(id, item, start, n_words, similarity): for each document and item the most similar window of the item's number of words (the whole text if it has fewer), the first of equals, if at least `similarity`.
+
+    Letters are folded, words part at spaces, tabs and line ends; an item of fewer than `width` words is one shingle. Items without words (null or empty) match nothing, null texts hold nothing. Rows with equal ids count as one document, and items with equal ids as one item; a null id is an id of its own. Empty tables give an empty result; other columns are not read. small: shingles of items, and eight times the places found, up to which they are broadcast; above it both are joined by shuffle.
+    """
+    found = _hits(docs, items, id_col, text_col, item_col, item_text_col, width, similarity, radius, small).groupBy("id", "item").agg(F.min("best").alias("best"))
     return found.select("id", "item", F.col("best.start").alias("start"), F.col("best.length").alias("n_words"), (-F.col("best.less")).alias("similarity"))
 
 
+def without_contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", width: int = 5, similarity: float = 0.8, radius: int = 23, small: int = 2_000_000) -> DataFrame:
+    """The rows of docs that hold no item, as `contaminated` finds them; each row by its own text, whatever its id."""
+    found = _hits(docs, items, id_col, text_col, item_col, item_text_col, width, similarity, radius, small).select("id", "row").distinct()
+    row = "__row_of_contaminated"
+    keyed = docs.withColumn(row, F.xxhash64(text_col))
+    return keyed.join(found, keyed[id_col].eqNullSafe(found["id"]) & (keyed[row] == found["row"]), "left_anti").select(*docs.columns)
+
+
 def op8_benchmark_decontamination(spark, sf_dir: str) -> DataFrame:
     found = contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return found.select(F.col("id").alias("doc_id"), F.col("item").alias("item_id"), F.col("start").cast("long").alias("word_start"), F.col("n_words").cast("long").alias("n_words"), "similarity")
@@ -143,16 +161,17 @@ def op8_benchmark_decontamination(spark, sf_dir: str) -> DataFrame:
 
 _WORDS = "SELECT {key}, generate_subscripts(w, 1) - 1 AS pos, unnest(w) AS word FROM (SELECT {key}, string_split_regex(trim(lower(text), ' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), '[ \\t\\n\\x0B\\f\\r]+') AS w FROM {name})"
 _SHINGLES = "SELECT {key}, pos, word || ' ' || lead(word, 1) OVER v || ' ' || lead(word, 2) OVER v || ' ' || lead(word, 3) OVER v || ' ' || lead(word, 4) OVER v AS s, count(*) OVER (PARTITION BY {key}) AS n FROM {words} WINDOW v AS (PARTITION BY {key} ORDER BY pos)"
-#: Without fingerprints: all windows in which a shared shingle stands where the item has it. Items have five words or more here.
+#: Without fingerprints: all windows, at all places, that share a shingle with the item. Items have five words or more here.
 ORACLE = f"""
 WITH dw AS ({_WORDS.format(key="doc_id", name="documents")}), iw AS ({_WORDS.format(key="item_id", name="benchmark")}),
 d AS (SELECT * FROM ({_SHINGLES.format(key="doc_id", words="dw")}) WHERE s IS NOT NULL),
 i AS (SELECT * FROM ({_SHINGLES.format(key="item_id", words="iw")}) WHERE s IS NOT NULL),
-places AS (SELECT DISTINCT doc_id, item_id, d.pos - i.pos AS start, i.n AS size FROM d JOIN i USING (s) WHERE d.pos >= i.pos AND d.pos - i.pos + i.n <= d.n),
-wc AS (SELECT p.doc_id, p.item_id, p.start, p.size, d.s, count(*) AS c FROM places p JOIN d ON d.doc_id = p.doc_id AND d.pos BETWEEN p.start AND p.start + p.size - 5 GROUP BY ALL),
-ic AS (SELECT item_id, s, count(*) AS c FROM i GROUP BY ALL),
-sim AS (SELECT doc_id, item_id, start, size, cast(sum(least(wc.c, coalesce(ic.c, 0))) AS bigint) AS common FROM wc LEFT JOIN ic USING (item_id, s) GROUP BY ALL),
-f AS (SELECT *, cast(common AS double) / (2 * (size - 4) - common) AS similarity FROM sim)
-SELECT doc_id, item_id, start AS word_start, size AS n_words, similarity FROM f WHERE similarity >= 0.8
+ic AS (SELECT item_id, s, any_value(n) AS size, count(*) AS c FROM i GROUP BY item_id, s),
+shared AS (SELECT doc_id, item_id, pos, s, c, size, least(size, n) AS length, n FROM d JOIN ic USING (s)),
+inside AS (SELECT *, unnest(generate_series(greatest(0, pos - (length - 5)), least(pos, n - length))) AS start FROM shared),
+met AS (SELECT doc_id, item_id, size, length, start, s, least(count(*), any_value(c)) AS common FROM inside GROUP BY doc_id, item_id, size, length, start, s),
+sim AS (SELECT doc_id, item_id, size, length, start, CAST(sum(common) AS BIGINT) AS common FROM met GROUP BY ALL),
+f AS (SELECT *, CAST(common AS DOUBLE) / (size - 4 + length - 4 - common) AS similarity FROM sim)
+SELECT doc_id, item_id, start AS word_start, length AS n_words, similarity FROM f WHERE similarity >= 0.8
 QUALIFY row_number() OVER (PARTITION BY doc_id, item_id ORDER BY similarity DESC, start) = 1
 """

@@ -90,3 +90,17 @@ def brute_whole(text, item, limit=0.8):
     both = sum(min(c, b.get(s, 0)) for s, c in a.items())
     v = both / (sum(a.values()) + sum(b.values()) - both)
     return [v] if v >= limit else []
+
+
+def test_items_without_or_with_equal_ids(spark):
+    words = [f"v{k}" for k in range(60)]
+    items = spark.createDataFrame([(None, " ".join(words[:20])), (3, " ".join(words[20:40])), (3, " ".join(words[40:60])), (3, " ".join(words[40:60]))], "item_id long, text string")
+    docs = spark.createDataFrame([(1, " ".join(words[:20])), (2, "x y " + " ".join(words[40:60])), (None, " ".join(words[20:40]) + " z")], "doc_id long, text string")
+    got = sorted((str(r.id), str(r.item), r.start, r.n_words) for r in decontaminate.contaminated(docs, items).collect())
+    assert got == [("1", "None", 0, 20), ("2", "3", 2, 20), ("None", "3", 0, 20)]
+
+
+def test_wide_counts_give_the_same_fingerprints(spark):
+    df = spark.createDataFrame([(1, [f"s{k}" for k in range(200)]), (2, ["a", "a", "b"])], "k long, s array<string>")
+    four, one = ({r.k: r.fp for r in decontaminate._with_simhash(df, ["k"], "s", per).collect()} for per in (4, 1))
+    assert four == one

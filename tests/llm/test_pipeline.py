@@ -3,11 +3,11 @@ import hashlib
 import duckdb
 import numpy as np
 from livejoin import _tokenizer_assets
-from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 import corpus_pipeline
-from livejoin.llm import quality, simhash
+from livejoin.llm import decontaminate, nearcopies, quality
+from test_nearcopies import least
 
 SF = "/root/testdata/sf0.01"
 
@@ -23,21 +23,9 @@ def test_each_stage_against_brute_force(spark):
     # 1: what the classifier says
     want = {r.doc_id for r in quality.classify(docs).where("kept").collect()}
     assert set(texts[1]) == want and texts[1] == {k: texts[0][k] for k in want}
-    # 2: least id of each component
-    ids = sorted(texts[1])
-    prints = np.array([simhash.fingerprint(texts[1][i].encode(), 4, 42) for i in ids], np.uint64)
-    root = {i: i for i in ids}
-
-    def find(x):
-        while root[x] != x:
-            x = root[x]
-        return x
-
-    for k, i in enumerate(ids):
-        for j in np.flatnonzero(np.bitwise_count(prints[k + 1 :] ^ prints[k]) <= 4) + k + 1:
-            a, b = find(i), find(ids[j])
-            root[max(a, b)] = min(a, b)
-    assert texts[2] == {i: texts[1][i] for i in ids if find(i) == i}
+    # 2: least id of each component over pairs of similarity 0.8 or more
+    find = least(texts[1]).get
+    assert texts[2] == {i: t for i, t in texts[1].items() if find(i) == i}
     # 3: bytes covered by strings of smaller documents
     first, want = {}, {}
     for i in sorted(texts[2]):
@@ -73,3 +61,17 @@ def test_odd_rows(spark):
     empty = spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long")
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, SF).count() == 0
+
+
+def test_rows_without_an_id_and_with_repeated_ids(spark):
+    item = duckdb.sql(f"SELECT text FROM '{SF}/benchmark.parquet' WHERE item_id = (SELECT min(item_id) FROM '{SF}/benchmark.parquet')").fetchone()[0]
+    clean = "words that nobody else has written down in this order so far, one after another until the end of it"
+    rows = [(7, f"before it {item} after it"), (None, f"in front {item} and behind"), (None, clean), (7, clean + " twice"), (8, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = decontaminate.without_contaminated(docs, spark.read.parquet(f"{SF}/benchmark.parquet"))
+    assert sorted(map(str, kept.collect())) == sorted(map(str, docs.where("text IS NULL OR text LIKE 'words that%'").collect()))
+    many = " ".join(f"w{k}" for k in range(100))
+    rows = [(5, many), (5, many), (5, "something else under the same number"), (None, many + " x"), (None, many), (None, "alone without a number"), (None, "alone without a number"), (9, None), (4, "")]
+    docs = spark.createDataFrame([(*r, "a") for r in rows], "doc_id long, text string, row string")
+    kept = sorted((str(r.doc_id), r.text) for r in nearcopies.without_near_copies(docs).collect())
+    assert kept == [("4", ""), ("5", "something else under the same number"), ("5", many), ("None", "alone without a number")]
