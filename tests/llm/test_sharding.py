@@ -37,6 +37,36 @@ def test_capacity_is_least(spark, seed):
     for k, s in zip(keys, sizes):
         loads[sum(k >= c for c in cuts)] += s
     assert len(loads) <= shards and max(loads) <= capacity
+    if seed != 3:
+        assert len(loads) == shards and min(loads) >= sum(sizes) / shards - max(sizes)
+
+
+def test_a_giant_group_leaves_the_rest_even(spark):
+    sizes = [10] * 100 + [4000] + [10] * 200
+    df = spark.createDataFrame(list(enumerate(sizes)), "key long, size long")
+    cuts, capacity = sharding.cut_keys(df, 5, fan=16)
+    loads = [0] * 5
+    for k, s in enumerate(sizes):
+        loads[sum(k >= c for c in cuts)] += s
+    assert capacity == 4000 and sorted(loads)[-1] == 4000 and min(loads) >= 600
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_even_cuts_over_single_groups(seed):
+    """With all groups known singly no shard exceeds the least capacity."""
+    rng = random.Random(seed)
+    sizes = [rng.choice([1, 3, rng.randint(1, 90)]) for _ in range(rng.randint(3, 200))]
+    shards = rng.randint(2, 12)
+    capacity = brute_capacity(sizes, shards)
+    cuts, hidden = sharding.even_cuts([sharding.Range(k, k, 1, s, s, s) for k, s in enumerate(sizes)], shards, capacity, sum(sizes))
+    bounds = [0, *cuts, len(sizes)]
+    assert not hidden and bounds == sorted(bounds) and all(sum(sizes[a:b]) <= capacity for a, b in zip(bounds, bounds[1:]))
+
+
+def test_long_text(spark):
+    docs = spark.createDataFrame([(k, "x" * 3_000_000 if k == 4 else "y" * k) for k in range(9)], "doc_id long, text string")
+    got = {r.id: r for r in sharding.contiguous_shards(docs, shards=3).collect()}
+    assert got[4].size == 3_000_008 and sum(r.shard == got[4].shard for r in got.values()) == 1
 
 
 def test_rows(spark):
