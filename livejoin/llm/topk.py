@@ -1,6 +1,6 @@
 """Exact top-k search by distributed selection over histograms.
 
-Blocks of queries meet blocks of candidates; each pair of blocks scores all its pairs with one matrix product. First only counts leave a task: a histogram of 256 bins for each query, over the range in which its k-th best score must lie. The summed histograms show in which bin that is, the bin becomes the next range, and so on until it is one score. Where more candidates tie there than are wanted, the same is done over their ids. The last round then emits what reaches the threshold, about k rows a query, and those are ranked. Scores are computed again in each round rather than kept.
+Groups of query blocks meet groups of candidate blocks in tiles; in a tile the queries are held and the candidate blocks come one by one, each pair of blocks scoring all its pairs with one matrix product. So a candidate is sent once for each few thousand queries, a query once for each few ten thousand candidates, and there are as many tiles as the two numbers multiplied. First only counts leave a task: a histogram of 256 bins for each query, over the range in which its k-th best score must lie. The summed histograms show in which bin that is, the bin becomes the next range, and so on until it is one score. Where more candidates tie there than are wanted, the same is done over their ids. The last round then emits what reaches the threshold, about k rows a query, and those are ranked. Scores are computed again in each round rather than kept.
 """
 
 from __future__ import annotations
@@ -9,6 +9,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -19,6 +20,8 @@ SCORE, TIE, DONE = 0, 1, 2
 STATE = np.dtype([("low", "i8"), ("high", "i8"), ("width", "i8"), ("need", "i8"), ("phase", "i8"), ("score", "i8"), ("last", "i8")])
 LEAST, MOST = np.iinfo(np.int64).min, np.iinfo(np.int64).max
 EXACT = 2.0**53
+#: Blocks of queries and of candidates in a tile; bytes of counts that a task holds before it sends them.
+QUERY_BLOCKS, CANDIDATE_BLOCKS, HELD = 16, 4, 64 << 20
 
 
 def _matrix(data: bytes) -> tuple[np.ndarray, np.ndarray]:
@@ -96,10 +99,23 @@ def _narrow(state: np.ndarray, counts: np.ndarray, first_id: int, last_id: int)
     return state
 
 
+def _packed(sums: dict[int, np.ndarray]) -> pa.RecordBatch:
+    squeeze_ = zstandard.ZstdCompressor(level=1).compress
+    return pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array([squeeze_(x.tobytes()) for x in sums.values()], pa.binary())], names=["q", "counts"])
+
+
+def _summed(column: pa.ChunkedArray) -> np.ndarray:
+    total = None
+    for x in column:
+        counts = np.frombuffer(zstandard.ZstdDecompressor().decompress(x.as_py()), np.int64)
+        total = counts.copy() if total is None else total + counts
+    return total
+
+
 def top_k(vectors: DataFrame, is_query: Column, k: int = 20, scale: float = 64.0, id_col: str = "vec_id", vector_col: str = "embedding", query_rows: int = 512, candidate_rows: int = 4096) -> DataFrame:
     """(query_id, rank, id, score): for each query row the k candidates of highest inner product of floor(scale * x), ties to the smaller id; all if fewer.
 
-    Rows with a null id or vector, or a vector with null or non-finite components, take no part; shorter vectors count as padded with zeros. A query's own id is no candidate. Repeated rows are candidates, and queries, each for itself. An empty table gives an empty result; other columns are not read.
+    Rows with a null id or vector, or a vector with null or non-finite components, take no part; shorter vectors count as padded with zeros. Scores beyond 2^62 in absolute value count as that. A query's own id is no candidate. Repeated rows are candidates, and queries, each for itself. An empty table gives an empty result; other columns are not read.
     """
     x = F.col(vector_col)
     odd = lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf"))
@@ -111,8 +127,8 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 20, scale: float = 64.0
     queries = blocks(rows.where("query").select("id", "values"), squeeze, "queries", block_rows=query_rows)
     # Blocks of queries get numbers without gaps; there is one row for each few hundred queries.
     numbers = queries.select("block").withColumn("q", (F.row_number().over(Window.orderBy("block")) - 1).cast("long"))
-    numbered = written(queries.join(numbers, "block").select("q", F.col("data").alias("q_data")), "query-blocks")
-    count = numbered.count()
+    numbered = written(queries.join(numbers, "block").select("q", (F.col("q") / QUERY_BLOCKS).cast("long").alias("qg"), F.col("data").alias("q_data")), "query-blocks")
+    count, n_blocks = numbered.count(), candidates.count()
     if not count:
         return rows.select(F.col("id").alias("query_id"), F.lit(0).alias("rank"), "id", F.col("id").alias("score")).limit(0)
     first_id, last_id, longest = int(extent[0]), int(extent[1]), float(extent[2])
@@ -127,41 +143,66 @@ def top_k(vectors: DataFrame, is_query: Column, k: int = 20, scale: float = 64.0
                 state["width"] = -(-(2 * reach + 1) // BINS)
                 yield pa.RecordBatch.from_arrays([pa.array([q], pa.int64()), pa.array([state.tobytes()], pa.binary()), pa.array([True])], names=["q", "state", "open"])
 
+    # Few blocks are dealt to as many tiles as there are cores, many to tiles of a few blocks each.
+    q_groups = -(-count // QUERY_BLOCKS)
+    c_groups = max(-(-n_blocks // CANDIDATE_BLOCKS), min(n_blocks, 2 * rows.sparkSession.sparkContext.defaultParallelism), 1)
+    tasks = min(q_groups * c_groups, 1 << 16)
+
     def met(state: DataFrame) -> DataFrame:
-        spread = candidates.withColumn("q", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(count - 1).cast("long"))))
-        return spread.join(numbered.join(state, "q"), "q").select("q", "q_data", "state", "c_data")
+        """Rows of the tiles of the queries in state: those of queries (kind 0) before those of candidates (kind 1)."""
+        asked = numbered.join(state, "q")
+        mine = asked.select("qg", F.explode(F.sequence(F.lit(0), F.lit(c_groups - 1))).alias("cg"), F.lit(0).alias("kind"), F.col("q").alias("at"), F.col("q_data").alias("data"), "state")
+        spread = candidates.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(q_groups - 1).cast("long"))).alias("qg"), F.pmod(F.xxhash64("c"), F.lit(c_groups)).cast("int").alias("cg"), F.lit(1).alias("kind"), F.col("c").alias("at"), F.col("c_data").alias("data"), F.lit(None).cast("binary").alias("state"))
+        spread = spread.join(asked.select("qg").distinct(), "qg", "left_semi")
+        return mine.unionByName(spread).repartition(tasks, "qg", "cg").sortWithinPartitions("qg", "cg", "kind")
 
     def pairs(batches: Iterator[pa.RecordBatch]):
+        tile, held = None, []
         for batch in batches:
-            for row in (batch.slice(k, 1).to_pylist()[0] for k in range(batch.num_rows)):
-                query_ids, a = _matrix(row["q_data"])
-                ids, b = _matrix(row["c_data"])
-                yield row["q"], query_ids, ids, inner_products(a, b), np.frombuffer(row["state"], STATE)
+            where = list(zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True))
+            for k, (qg, cg, kind, at) in enumerate(where):
+                if (qg, cg) != tile:
+                    tile, held = (qg, cg), []
+                data = batch.column(4)[k].as_py()
+                if not kind:
+                    held.append((at, *_matrix(data), np.frombuffer(batch.column(5)[k].as_py(), STATE)))
+                    continue
+                ids, b = _matrix(data)
+                for q, query_ids, a, state in held:
+                    yield q, query_ids, ids, inner_products(a, b), state
 
     def tally(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
-        out = lambda: pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array([x.tobytes() for x in sums.values()], pa.binary())], names=["q", "counts"])
         for q, query_ids, ids, scores, state in pairs(batches):
             got = _tally(scores, query_ids, ids, state)
             sums[q] = sums[q] + got if q in sums else got
-            if len(sums) >= 32:
-                yield out()
+            if len(sums) * got.nbytes > HELD:
+                yield _packed(sums)
                 sums.clear()
         if sums:
-            yield out()
+            yield _packed(sums)
+
+    def add(part: pa.Table) -> pa.Table:
+        return pa.table({"q": part.column("q")[:1], "counts": pa.array([zstandard.ZstdCompressor(level=1).compress(_summed(part.column("counts")).tobytes())], pa.binary())})
+
+    fan = int(tasks**0.5) + 1
+
+    def added(counts: DataFrame) -> DataFrame:
+        """Where many tasks send counts for one block of queries, they are summed in two steps."""
+        if tasks <= 64:
+            return counts
+        return counts.groupBy("q", F.pmod(F.spark_partition_id(), F.lit(fan)).alias("part")).applyInArrow(lambda key, part: add(part), "q long, counts binary")
 
     def narrow(left: pa.Table, right: pa.Table) -> pa.Table:
         state = np.frombuffer(right.column("state")[0].as_py(), STATE)
-        counts = np.zeros((len(state), BINS), np.int64)
-        for x in left.column("counts"):
-            counts += np.frombuffer(x.as_py(), np.int64).reshape(-1, BINS)
-        state = _narrow(state, counts, first_id, last_id)
+        counts = _summed(left.column("counts"))
+        state = _narrow(state, np.zeros((len(state), BINS), np.int64) if counts is None else counts.reshape(-1, BINS), first_id, last_id)
         return pa.table({"q": right.column("q"), "state": pa.array([state.tobytes()], pa.binary()), "open": pa.array([bool((state["phase"] != DONE).any())])})
 
     schema = "q long, state binary, open boolean"
-    state = written(numbered.mapInArrow(begin, schema), "state")
+    state = written(numbered.select("q", "q_data").mapInArrow(begin, schema), "state")
     while state.where("open").limit(1).count():
-        counts = met(state.where("open").select("q", "state")).mapInArrow(tally, "q long, counts binary")
+        counts = added(met(state.where("open").select("q", "state")).mapInArrow(tally, "q long, counts binary"))
         moved = counts.groupBy("q").cogroup(state.where("open").groupBy("q")).applyInArrow(narrow, schema)
         state = written(moved.union(state.where("NOT open")), "state")
 
