@@ -140,6 +140,7 @@ def classify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sa
     last = docs.select(order.alias("order")).distinct().orderBy("order").limit(sample_rows).agg(F.max("order")).first()[0]
     chosen = docs.select(text.alias("text"), order.alias("order")).where(F.col("order") <= last).groupBy("order").agg(F.first("text").alias("text"))
     rows = chosen.select("text").mapInArrow(featured, "target double, features binary").collect()  # sample_rows rows of 16 KiB
+    rows.sort(key=lambda r: bytes(r.features))  # sums of floats depend on their order
     weights, bias = fit(np.stack([np.frombuffer(r.features, np.float32) for r in rows]), np.array([r.target for r in rows]))
     again = float(weights[crc32(b"again") % DIMENSIONS]) * 4
 
