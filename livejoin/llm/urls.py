@@ -1,8 +1,8 @@
 """URL filter: explicit rules, and for all other addresses the ratio of two character language models.
 
-Each class (accepted, rejected) has a Markov model of variable order over the address's host and path: the chance of a symbol after the last three is smoothed with that after the last two, and so on down to the uniform chance. The score of an address is the difference of its two log-likelihoods divided by its length; the threshold is calibrated on the scores of the labelled addresses, at the point that lies equally many standard deviations from the mean of either class.
+Each class (accepted, rejected) has a Markov model of variable order over the characters of the address's host and path: the chance of a character after the last four is smoothed with that after the last three, and so on down to a uniform chance. The score of an address is the difference of its two log-likelihoods divided by its length. Some labelled addresses are held out of the counts; the threshold is calibrated on their scores, at the point that lies equally many standard deviations from the mean of either class.
 
-Letters are folded and digits are one symbol, so there are 32 symbols and at most 32^4 = 1,048,576 grams of four. That bounds the model (16 MB), whatever the corpus, and permits broadcasting it. Counts are taken over all addresses. Log-likelihoods are kept as whole millionths, so sums don't depend on their order. Only DataFrame functions are used.
+Characters are taken as they are (A-Z folded), and the tables of grams grow with the addresses; they are joined by shuffle, except for grams that make up a thousandth of all characters, of which there can't be more than a thousand. Log-likelihoods are kept as whole millionths, so sums don't depend on their order. Only DataFrame functions are used.
 """
 
 from __future__ import annotations
@@ -10,13 +10,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from livejoin.llm.common import table
+from livejoin.llm.common import table, written
 
-SYMBOLS, ORDER = 32, 4
-#: Weight of the shorter context in the smoothing.
-WEIGHT = 4.0
+#: Characters of the longest grams; what stands before the start; the chance of a character nothing is known of; weight of the shorter context in the smoothing.
+ORDER, START, UNIFORM, WEIGHT = 5, "\x01", 1.0 / 256, 4.0
+#: Grams that make up this part of all characters are hot. First hexadecimal digits of an address's MD5 that hold it out of the counts.
+HOT, HELD_OUT = 1000, ("0", "1", "2")
 RULES = (("com/en/", "block"), ("example.com/en/7", "allow"), ("net/de/", "allow"), ("example.net/de/8", "block"), ("org/es/", "block"))
-#: Parts of host names that mark an address as rejected for training.
+#: Parts of host names that mark an address as rejected for training, where no rule says what it is.
 REJECTED_WORDS = ("casino", "pills", "bets", "adult", "spam", "ads-track")
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -41,67 +42,72 @@ def rule_of(host: Column, path: Column, rules: tuple[tuple[str, str], ...]) -> t
     return rule, verdict
 
 
-def _symbol(char: Column) -> Column:
-    at = F.ascii(char)
-    return F.when(at.between(97, 122), at - 96).when(at.between(48, 57), 27).when(char == ".", 28).when(char == "/", 29).when(char.isin("-", "_"), 30).otherwise(31)
-
-
 def _with_grams(df: DataFrame, address: str) -> DataFrame:
-    """For each character the number of the gram that ends there; 0 stands before the start. Arrays are shifted and zipped: looking back by index would take the address apart anew for each character wherever Catalyst inlines the symbols."""
-    shifted = lambda c, k: F.slice(F.concat(F.array(*[F.lit(0)] * k), c), F.lit(1), F.size(c))
-    codes = F.transform(F.filter(F.split(F.translate(F.col(address), UPPER, LOWER), "", -1), lambda c: c != ""), _symbol)
-    pairs = F.zip_with("codes", shifted(F.col("codes"), 1), lambda now, before: now + SYMBOLS * before)
-    grams = F.zip_with("pairs", shifted(F.col("pairs"), 2), lambda now, before: now + SYMBOLS**2 * before)
-    return df.withColumn("codes", codes).withColumn("pairs", pairs).withColumn("grams", grams).drop("codes", "pairs")
+    """For each character the gram that ends there. Arrays are shifted and zipped: looking back by index would take the address apart anew for each character."""
+    shifted = lambda c, k, pad: F.slice(F.concat(F.array(*[F.lit(pad)] * k), c), F.lit(1), F.size(c))
+    glued = lambda before, now: F.zip_with(before, now, lambda x, y: F.concat(x, y))
+    df = df.withColumn("ones", F.filter(F.split(F.translate(F.col(address), UPPER, LOWER), "", -1), lambda c: c != ""))
+    df = df.withColumn("twos", glued(shifted(F.col("ones"), 1, START), F.col("ones")))
+    df = df.withColumn("fours", glued(shifted(F.col("twos"), 2, START * 2), F.col("twos")))
+    return df.withColumn("grams", glued(shifted(F.col("ones"), 4, START), F.col("fours"))).drop("ones", "twos", "fours")
 
 
 def model(grams: DataFrame) -> DataFrame:
-    """From rows (gram, accepted, rejected) of counts: (gram, ratio long), the millionths by which a gram speaks for accepted."""
-    tables = grams.groupBy("gram").agg(F.sum("accepted").alias("a4"), F.sum("rejected").alias("r4"))
-    full, g = tables, F.col("gram")
-    suffix = lambda k: g % SYMBOLS**k
-    keys = {4: (None, (g / SYMBOLS).cast("int")), 3: (suffix(3), (suffix(3) / SYMBOLS).cast("int")), 2: (suffix(2), (suffix(2) / SYMBOLS).cast("int")), 1: (suffix(1), None)}
-    for k, (own, context) in keys.items():
-        for name, key in ((f"n{k}", own), (f"c{k}", context)):
-            if key is not None:
-                sums = tables.groupBy(key.alias("key")).agg(F.sum("a4").alias(f"a{name}"), F.sum("r4").alias(f"r{name}"))
-                full = full.join(F.broadcast(sums), key == F.col("key")).drop("key")
-    full = full.crossJoin(F.broadcast(tables.agg(F.sum("a4").alias("ac1"), F.sum("r4").alias("rc1"))))
-
-    def chance(c: str) -> Column:
-        p = F.lit(1.0 / SYMBOLS)
-        for own, context in ((f"{c}n1", f"{c}c1"), (f"{c}n2", f"{c}c2"), (f"{c}n3", f"{c}c3"), (f"{c}4", f"{c}c4")):
-            p = (F.col(own).cast("double") + WEIGHT * p) / (F.col(context).cast("double") + WEIGHT)
-        return p
-
-    return full.select("gram", F.round((F.ln(chance("a")) - F.ln(chance("r"))) * 1e6).cast("long").alias("ratio"))
+    """From rows (gram, accepted, rejected) of counts: (gram, n, ratio long), how often a gram occurs and the millionths by which it speaks for accepted."""
+    levels = {ORDER: grams.groupBy("gram").agg(F.sum("accepted").alias("a"), F.sum("rejected").alias("r"), F.count("*").alias("n"))}
+    for k in range(ORDER - 1, 0, -1):
+        levels[k] = levels[k + 1].groupBy(F.substring("gram", 2, k).alias("gram")).agg(F.sum("a").alias("a"), F.sum("r").alias("r"))
+    chances = None
+    for k in range(1, ORDER + 1):
+        rows = levels[k].withColumn("context", F.substring("gram", 1, k - 1)).withColumn("suffix", F.substring("gram", 2, k - 1))
+        contexts = rows.groupBy("context").agg(F.sum("a").alias("ca"), F.sum("r").alias("cr"))
+        rows = rows.join(contexts, "context")
+        if chances is None:
+            rows = rows.withColumns({"pa": F.lit(UNIFORM), "pr": F.lit(UNIFORM)})
+        else:
+            rows = rows.join(chances.select(F.col("gram").alias("suffix"), "pa", "pr"), "suffix")
+        chance = lambda c: (F.col(c).cast("double") + WEIGHT * F.col(f"p{c}")) / (F.col(f"c{c}").cast("double") + WEIGHT)
+        chances = rows.withColumns({"pa": chance("a"), "pr": chance("r")})
+    return chances.select("gram", "n", F.round((F.ln("pa") - F.ln("pr")) * 1e6).cast("long").alias("ratio"))
 
 
 def url_filter(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", rules: tuple[tuple[str, str], ...] = RULES, accepted: Column | None = None) -> DataFrame:
     """One row per row of pages: (id, url, host, path, rule, verdict, score): verdict is the rule's, else allow where score reaches the calibrated threshold, else block.
 
-    accepted: a boolean expression over host and path that labels addresses for training (null: unlabelled); by default those without a word of REJECTED_WORDS in the host are taken as accepted. If either class has no address, all are allowed that no rule blocks. An empty address (a null url or one without ://) is allowed. Repeated rows and null ids are kept; an empty table gives an empty result; other columns are not read.
+    accepted: a boolean expression over host and path that labels addresses for training (null: unlabelled); by default the verdict of the rule that fits, and where none does, addresses without a word of REJECTED_WORDS in the host are taken as accepted. Counts are taken over all labelled addresses that aren't held out (by their hash, so equal addresses are together); where a class has none held out, the threshold is taken from all. If either class has no address at all, all are allowed that no rule blocks. An empty address (a null url or one without ://) is allowed. Repeated rows and null ids are kept; an empty table gives an empty result; other columns are not read.
     """
     rule, verdict = rule_of(F.col("host"), F.col("path"), rules)
     if accepted is None:
-        accepted = ~F.col("host").rlike("|".join(REJECTED_WORDS))
+        accepted = F.coalesce(verdict == "allow", ~F.col("host").rlike("|".join(REJECTED_WORDS)))
     # Repeated rows are one group each, so a url that fills a third of the table is scored once. Below, only the key goes along with the grams, for urls may be long.
-    key = F.unhex(F.sha2(F.to_json(F.struct(F.col(id_col).alias("id"), F.col(url_col).alias("url"))), 256))
+    key = F.unhex(F.md5(F.to_json(F.struct(F.col(id_col).alias("id"), F.col(url_col).alias("url")))))
     groups = pages.groupBy(key.alias("key")).agg(F.first(id_col).alias("id"), F.first(url_col).alias("url"), F.count("*").alias("copies"))
     groups = groups.withColumns({"host": host_of(F.col("url")), "path": path_of(F.col("url"))}).withColumn("accepted", accepted)
-    grams = _with_grams(groups.withColumn("address", F.concat("host", "path")), "address").select("key", "accepted", "copies", F.explode_outer("grams").alias("gram")).where("gram IS NOT NULL")
-    counted = grams.select("gram", F.when(F.col("accepted"), F.col("copies")).otherwise(0).alias("accepted"), F.when(~F.col("accepted"), F.col("copies")).otherwise(0).alias("rejected"))
-    ratios = model(counted)
-    totals = grams.join(F.broadcast(ratios), "gram").groupBy("key").agg(F.round(F.sum("ratio").cast("double") / F.count("*")).cast("long").alias("score"))
-    scored = groups.join(totals, "key", "left")
+    groups = written(groups.withColumn("held", F.substring(F.md5(F.translate(F.concat("host", "path"), UPPER, LOWER)), 1, 1).isin(*HELD_OUT)), "addresses")
+    grams = _with_grams(groups.withColumn("address", F.concat("host", "path")), "address").select("key", "accepted", "held", "copies", F.explode_outer("grams").alias("gram")).where("gram IS NOT NULL")
+    said = lambda which: F.when(which & ~F.col("held"), F.col("copies")).otherwise(0)
+    ratios = written(model(grams.select("gram", said(F.col("accepted")).alias("accepted"), said(~F.col("accepted")).alias("rejected"))), "ratios")
+    total = ratios.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    hot = F.col("n") * HOT >= total
+    placed = grams.select("key", "gram").join(F.broadcast(ratios.where(hot).select("gram", "ratio")), "gram", "left")
+    rare = placed.where("ratio IS NULL").select("key", "gram").join(ratios.where(~hot).select("gram", "ratio"), "gram")
+    totals = placed.where("ratio IS NOT NULL").select("key", "ratio").union(rare.select("key", "ratio")).groupBy("key").agg(F.round(F.sum("ratio").cast("double") / F.count("*")).cast("long").alias("score"))
+    scored = written(groups.join(totals, "key", "left"), "scores")
     moments = lambda which: [F.sum(F.when(which, x)) for x in (F.col("copies"), F.col("copies") * F.col("score"), F.col("copies").cast("decimal(38,0)") * F.col("score") * F.col("score"))]
-    yes, no = F.col("accepted") & F.col("score").isNotNull(), ~F.col("accepted") & F.col("score").isNotNull()
-    sums = scored.agg(*(x.cast("double").alias(n) for x, n in zip([*moments(yes), *moments(no)], ("na", "sa", "qa", "nr", "sr", "qr"), strict=True)))
+    known = F.col("score").isNotNull()
+    classes = {"a": F.col("accepted") & known, "r": ~F.col("accepted") & known}
+    names, sums = ("n", "s", "q"), []
+    for c, which in classes.items():
+        for where, test in (("h", which & F.col("held")), ("t", which)):
+            sums += [x.cast("double").alias(f"{n}{c}{where}") for x, n in zip(moments(test), names, strict=True)]
+    sums = scored.agg(*sums)
+    enough = F.col("nah").isNotNull() & F.col("nrh").isNotNull()
+    sums = sums.select(*[F.when(enough, F.col(f"{n}{c}h")).otherwise(F.col(f"{n}{c}t")).alias(f"{n}{c}") for n in names for c in classes])
     mean = lambda c: F.col(f"s{c}") / F.col(f"n{c}")
     deviation = lambda c: F.sqrt(F.greatest(F.col(f"q{c}") / F.col(f"n{c}") - mean(c) * mean(c), F.lit(0.0))) + 1.0
-    threshold = sums.select(((mean("a") * deviation("r") + mean("r") * deviation("a")) / (deviation("a") + deviation("r"))).alias("threshold"))
-    judged = scored.crossJoin(F.broadcast(threshold)).withColumn("rule", rule).withColumn("by_rule", verdict)
-    said = F.coalesce("by_rule", F.when(F.col("score") < F.col("threshold"), "block").otherwise("allow"))
+    threshold = sums.select(((mean("a") * deviation("r") + mean("r") * deviation("a")) / (deviation("a") + deviation("r"))).alias("threshold")).first()[0]
+    judged = scored.withColumn("rule", rule).withColumn("by_rule", verdict)
+    said = F.coalesce("by_rule", F.when(F.col("score") < F.lit(threshold).cast("double"), "block").otherwise("allow"))
     return judged.select("id", "url", "host", "path", "rule", said.alias("verdict"), "score", F.explode(F.array_repeat(F.lit(0), F.col("copies").cast("int"))).alias("copy")).drop("copy")
 
 
@@ -112,36 +118,34 @@ def op1_url_language_model(spark, sf_dir: str) -> DataFrame:
 def _sql() -> str:
     name = "string_split(r, '/')[1]"
     rules = ", ".join(f"('{r}', '{v}')" for r, v in RULES)
-    steps, p = [], {c: f"cast({1.0 / SYMBOLS} AS double)" for c in "ar"}
-    for c in "ar":
-        for own, context in (("n1", "c1"), ("n2", "c2"), ("n3", "c3"), ("4", "c4")):
-            p[c] = f"((cast({c}{own} AS double) + {WEIGHT} * {p[c]}) / (cast({c}{context} AS double) + {WEIGHT}))"
-    for k, own, context in ((4, None, "g // 32"), (3, "g % 32768", "(g % 32768) // 32"), (2, "g % 1024", "(g % 1024) // 32"), (1, "g % 32", "0")):
-        for n, key in ((f"n{k}", own), (f"c{k}", context)):
-            if key:
-                steps += [f"sum({c}4) OVER (PARTITION BY {key}) AS {c}{n}" for c in "ar"]
+    before = " || ".join(f"coalesce(lag(c, {k}) OVER w, chr(1))" for k in range(ORDER - 1, 0, -1))
+    levels = [f"l{ORDER} AS (SELECT g, sum(CASE WHEN ok AND NOT held THEN copies ELSE 0 END) AS a, sum(CASE WHEN NOT ok AND NOT held THEN copies ELSE 0 END) AS r FROM gr GROUP BY g)"]
+    levels += [f"l{k} AS (SELECT substr(g, 2) AS g, sum(a) AS a, sum(r) AS r FROM l{k + 1} GROUP BY substr(g, 2))" for k in range(ORDER - 1, 0, -1)]
+    for k in range(1, ORDER + 1):
+        pa, pr = ("p.pa", "p.pr") if k > 1 else (f"cast({UNIFORM} AS double)",) * 2
+        chance = lambda c, p, k=k: f"(cast(x.{c} AS double) + {WEIGHT} * {p}) / (cast(sum(x.{c}) OVER (PARTITION BY left(x.g, {k - 1})) AS double) + {WEIGHT})"
+        levels.append(f"p{k} AS (SELECT x.g, {chance('a', pa)} AS pa, {chance('r', pr)} AS pr FROM l{k} x{f' JOIN p{k - 1} p ON p.g = substr(x.g, 2)' if k > 1 else ''})")
     return f"""
 WITH rules(r, said) AS (VALUES {rules}),
 u AS (SELECT page_id, url, count(*) AS copies,
         coalesce(translate(regexp_extract(url, '^.*?://([^/?#]*)', 1, 's'), '{UPPER}', '{LOWER}'), '') AS host,
         coalesce(regexp_extract(url, '^.*?://[^/?#]*([^?#]*)', 1, 's'), '') AS path
       FROM pages GROUP BY page_id, url),
-k AS (SELECT *, row_number() OVER () AS rid, translate(host || path, '{UPPER}', '{LOWER}') AS s, NOT regexp_matches(host, '{"|".join(REJECTED_WORDS)}') AS ok FROM u),
-ch AS (SELECT rid, copies, ok, i, CASE WHEN a BETWEEN 97 AND 122 THEN a - 96 WHEN a BETWEEN 48 AND 57 THEN 27 WHEN a = 46 THEN 28 WHEN a = 47 THEN 29 WHEN a IN (45, 95) THEN 30 ELSE 31 END AS c
-      FROM (SELECT rid, copies, ok, i, unicode(substr(s, i, 1)) AS a FROM (SELECT rid, copies, ok, s, unnest(generate_series(1, length(s))) AS i FROM k))),
-gr AS (SELECT rid, copies, ok, c + 32 * coalesce(lag(c, 1) OVER w, 0) + 1024 * coalesce(lag(c, 2) OVER w, 0) + 32768 * coalesce(lag(c, 3) OVER w, 0) AS g FROM ch WINDOW w AS (PARTITION BY rid ORDER BY i)),
-t AS (SELECT g, sum(CASE WHEN ok THEN copies ELSE 0 END) AS a4, sum(CASE WHEN NOT ok THEN copies ELSE 0 END) AS r4 FROM gr GROUP BY g),
-f AS (SELECT g, a4, r4, {", ".join(steps)} FROM t),
-m AS (SELECT g, cast(round((ln({p["a"]}) - ln({p["r"]})) * 1e6) AS bigint) AS ratio FROM f),
+n AS (SELECT *, row_number() OVER () AS rid, translate(host || path, '{UPPER}', '{LOWER}') AS s FROM u),
+best AS (SELECT rid, arg_max(r, length(r)) AS rule, arg_max(said, length(r)) AS by_rule FROM n, rules
+      WHERE (host = {name} OR ends_with(host, '.' || {name})) AND starts_with(path, substr(r, length({name}) + 1)) GROUP BY rid),
+k AS (SELECT n.*, rule, by_rule, coalesce(by_rule = 'allow', NOT regexp_matches(host, '{"|".join(REJECTED_WORDS)}')) AS ok, left(md5(s), 1) IN ('{"', '".join(HELD_OUT)}') AS held FROM n LEFT JOIN best USING (rid)),
+ch AS (SELECT rid, copies, ok, held, i, substr(s, i, 1) AS c FROM (SELECT *, unnest(generate_series(1, length(s))) AS i FROM k)),
+gr AS (SELECT rid, copies, ok, held, {before} || c AS g FROM ch WINDOW w AS (PARTITION BY rid ORDER BY i)),
+{", ".join(levels)},
+m AS (SELECT g, cast(round((ln(pa) - ln(pr)) * 1e6) AS bigint) AS ratio FROM p{ORDER}),
 sc AS (SELECT rid, cast(round(cast(sum(ratio) AS double) / count(*)) AS bigint) AS score FROM gr JOIN m USING (g) GROUP BY rid),
 j AS (SELECT k.*, score FROM k LEFT JOIN sc USING (rid)),
-mo AS (SELECT ok, cast(sum(copies) AS double) AS n, cast(sum(copies * score) AS double) / cast(sum(copies) AS double) AS mean, cast(sum(cast(copies AS hugeint) * score * score) AS double) / cast(sum(copies) AS double) AS sq FROM j WHERE score IS NOT NULL GROUP BY ok),
+mo AS (SELECT ok, cast(sum(copies) AS double) AS n, cast(sum(copies * score) AS double) / cast(sum(copies) AS double) AS mean, cast(sum(cast(copies AS hugeint) * score * score) AS double) / cast(sum(copies) AS double) AS sq FROM j WHERE score IS NOT NULL AND held GROUP BY ok),
 dv AS (SELECT ok, mean, sqrt(greatest(sq - mean * mean, 0.0)) + 1.0 AS d FROM mo),
-th AS (SELECT (x.mean * y.d + y.mean * x.d) / (x.d + y.d) AS threshold FROM dv x JOIN dv y ON x.ok AND NOT y.ok),
-best AS (SELECT rid, arg_max(r, length(r)) AS rule, arg_max(said, length(r)) AS by_rule FROM j, rules
-      WHERE (host = {name} OR ends_with(host, '.' || {name})) AND starts_with(path, substr(r, length({name}) + 1)) GROUP BY rid)
+th AS (SELECT (x.mean * y.d + y.mean * x.d) / (x.d + y.d) AS threshold FROM dv x JOIN dv y ON x.ok AND NOT y.ok)
 SELECT page_id, host, path, rule, coalesce(by_rule, CASE WHEN score < (SELECT threshold FROM th) THEN 'block' ELSE 'allow' END) AS verdict
-FROM (SELECT j.*, unnest(generate_series(1, copies)) AS copy FROM j) z LEFT JOIN best USING (rid)
+FROM (SELECT j.*, unnest(generate_series(1, copies)) AS copy FROM j) z
 """
 
 

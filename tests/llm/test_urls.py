@@ -1,3 +1,5 @@
+from pyspark.sql import functions as F
+
 from livejoin.llm import urls
 
 ROWS = [
@@ -26,8 +28,17 @@ def test_rules_and_parts(spark):
 
 
 def test_finds_unseen_spelling(spark):
+    """The address to judge has no label of its own."""
     good = [(k, f"http://news{k}.site.org/en/{k}") for k in range(200)]
     bad = [(1000 + k, f"http://casino-win{k}.site.org/en/{k}") for k in range(40)]
-    got = {r.id: r for r in urls.url_filter(spark.createDataFrame([*good, *bad, (5000, "http://cas1no-wins.site.org/en/1")], "page_id long, url string")).collect()}
-    assert got[5000].score < min(got[k].score for k, _ in good)
+    label = F.when(F.col("host").startswith("news"), True).when(F.col("host").startswith("casino"), False)
+    pages = spark.createDataFrame([*good, *bad, (5000, "http://cas1no-wins.site.org/en/1"), (5001, "http://news-x.site.org/en/1")], "page_id long, url string")
+    got = {r.id: r for r in urls.url_filter(pages, accepted=label).collect()}
+    assert got[5000].score < min(got[k].score for k, _ in good) and got[5000].verdict == "block" and got[5001].verdict == "allow"
     assert all(got[k].verdict == "block" for k, _ in bad) and sum(got[k].verdict == "allow" for k, _ in good) >= 198
+
+
+def test_one_class_or_no_label_allows(spark):
+    pages = spark.createDataFrame([(k, f"http://site{k}.org/fr/{k}") for k in range(9)], "page_id long, url string")
+    for label in (F.lit(True), F.lit(None).cast("boolean")):
+        assert {r.verdict for r in urls.url_filter(pages, accepted=label).collect()} == {"allow"}
