@@ -26,7 +26,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 ORACLES: dict[str, str] = {
     "op1_url_language_model": urls.ORACLE,
     "op3_warc_revisits": revisits.ORACLE,
-    "op7_token_rollups": tokencounts.ORACLE,
     "op8_benchmark_decontamination": decontaminate.ORACLE,
     "op9_exact_topk": topk.ORACLE,
 }

@@ -1,6 +1,6 @@
 """Delta-maintained rollups of token counts.
 
-Totals by source, language and tokenizer version are additive, so a batch of changes is folded into signed sums and appended; no total is rewritten. An insert adds one document and its tokens, a delete takes them away, a revised count (a new text or another tokenizer version) is the old row taken away and the new one added.
+Documents are counted in the tokens of a byte-pair vocabulary, the tokenizer version naming the vocabulary. Totals by source, language and tokenizer version are additive, so a batch of changes is folded into signed sums and appended; no total is rewritten. An insert adds one document and its tokens, a delete takes them away, a revised count (a new text or another tokenizer version) is the old row taken away and the new one added.
 
 Each batch has an id and a folder of its own; it counts as committed once Spark has marked the folder as complete. Committing an id again changes nothing, and a batch that broke off is written anew, so a job may be repeated after any failure.
 """
@@ -9,23 +9,35 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from livejoin import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from livejoin.llm.bpe import encoding
 from livejoin.llm.common import shared_dir, table, written
 
 KEYS = ("source", "lang", "tokenizer_version")
-PIECES = r"\p{L}+|\p{N}+|[^\s\p{L}\p{N}]+"
+#: Tokenizer versions and their vocabularies: the first, and what it is replaced by.
+VERSIONS = ("byte_bpe_50k", "byte_bpe_multi_50k")
 
 
-def count_words(text: Column) -> Column:
-    """Version words-1: runs of other than white space; none in a null text."""
-    return F.coalesce(F.regexp_count(text, F.lit(r"[^ \t\n\x0B\f\r]+")), F.lit(0)).cast("long")
+def token_count(path: str):
+    """A function of a text column: how many tokens of the vocabulary file at path (which every executor has) its whole text has. Strings of special tokens are ordinary text; none in a null or empty text."""
 
+    @F.pandas_udf("long")
+    def count(texts):
+        import pandas as pd
 
-def count_pieces(text: Column) -> Column:
-    """Version pieces-2: runs of letters, of digits and of other signs."""
-    return F.coalesce(F.regexp_count(text, F.lit(PIECES)), F.lit(0)).cast("long")
+        encoder = encoding(path, ())
+        return pd.Series([len(encoder.encode_ordinary(x)) if x else 0 for x in texts], dtype="int64")
+
+    return count
+
+
+def counted(docs: DataFrame, version: str, path: str | None = None, text_col: str = "text") -> DataFrame:
+    """(source, lang, tokenizer_version, n_tokens) of each row of docs. Null sources and languages are kept, repeated rows are repeated, other columns are not read."""
+    count = token_count(path or _tokenizer_assets.path(f"{version}.tiktoken"))
+    return docs.select("source", "lang", F.lit(version).alias("tokenizer_version"), count(F.col(text_col)).alias("n_tokens"))
 
 
 def signed(rows: DataFrame, sign: int) -> DataFrame:
@@ -74,20 +86,13 @@ class Rollup:
 def op7_token_rollups(spark, sf_dir: str) -> DataFrame:
     """All documents come in with one tokenizer version; then a seventh goes, and a fifth of the rest is counted with the next version. The second batch is delivered twice."""
     docs = table(spark, sf_dir, "documents")
-    counts = written(docs.select("doc_id", "source", "lang", count_words(F.col("text")).alias("words"), count_pieces(F.col("text")).alias("pieces")), "token-counts")
-    of = lambda rows, version, column: rows.select("source", "lang", F.lit(version).alias("tokenizer_version"), F.col(column).alias("n_tokens"))
     gone, again = F.col("doc_id") % 7 == 3, (F.col("doc_id") % 7 != 3) & (F.col("doc_id") % 5 == 0)
+    old, new = VERSIONS
+    fate = F.when(gone, "gone").when(again, "again").otherwise("stays")
+    first = written(docs.select(fate.alias("fate"), "source", "lang", F.lit(old).alias("tokenizer_version"), token_count(_tokenizer_assets.path(f"{old}.tiktoken"))(F.col("text")).alias("n_tokens")), "token-counts")
     rollup = Rollup(spark, f"{shared_dir(spark)}/livejoin/rollup-{uuid.uuid4().hex}")
-    rollup.commit("1", signed(of(counts, "words-1", "words"), 1))
+    rollup.commit("1", signed(first, 1))
     for _ in range(2):
-        rollup.commit("2", signed(of(counts.where(gone), "words-1", "words"), -1))
-    rollup.commit("3", revised(of(counts.where(again), "words-1", "words"), of(counts.where(again), "pieces-2", "pieces")))
+        rollup.commit("2", signed(first.where("fate = 'gone'"), -1))
+    rollup.commit("3", revised(first.where("fate = 'again'"), counted(docs.where(again), new)))
     return rollup.totals()
-
-
-ORACLE = r"""
-WITH c AS (SELECT source, lang, doc_id % 5 = 0 AS again, text FROM documents WHERE doc_id % 7 <> 3)
-SELECT source, lang, CASE WHEN again THEN 'pieces-2' ELSE 'words-1' END AS tokenizer_version, count(*) AS n_docs,
-  cast(sum(CASE WHEN again THEN len(regexp_extract_all(text, '\p{L}+|\p{N}+|[^\s\p{L}\p{N}]+')) ELSE len(regexp_extract_all(text, '[^ \t\n\x0B\f\r]+')) END) AS bigint) AS n_tokens
-FROM c GROUP BY ALL
-"""
