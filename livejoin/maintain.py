@@ -155,8 +155,11 @@ def apply_update(state: TreeState, update: Mapping[str, DataFrame], batch_id: st
         deltas = {c: delta.up[c] for c in node.children if c in delta.up and not known_empty(delta.up[c])}
         if not deltas:
             continue
-        delta.touched[node], change, guard_change = delta_inner(state, node, deltas, mode)
-        wanted = [(LIVE, node.pvar, change)] if state.keeps_live(node) else []
+        if only := state.only_child(node):
+            delta.touched[node], change, guard_change = delta.up[only].select(*node.vars), delta.up[only], None
+        else:
+            delta.touched[node], change, guard_change = delta_inner(state, node, deltas, mode)
+        wanted = [(LIVE, node.pvar, change)] if state.keeps_live(node) and not only else []
         wanted += [] if state.same_up(node) else [(UP, node.pvar, zproject(change, node.pvar))]
         wanted += [(kind, key, guard_change) for kind, key in state.guard_kinds(node)] if guard_change is not None else []
         kept = dict(zip([w[0] for w in wanted], store.keep_all([(z, f"{state.label(node, kind)}.delta", key) for kind, key, z in wanted]), strict=True))

@@ -87,7 +87,7 @@ class TreeState:
         for node in tree.nodes:
             for kind, key in state.layout(node):
                 name = state.label(node, kind)
-                state.views[node, kind] = state.views[node, LIVE] if kind == UP and state.same_up(node) else View(store, name, key, store.segments(name, version))
+                state.views[node, kind] = state.shared(node, kind) or View(store, name, key, store.segments(name, version))
         return state
 
     def layout(self, node: Node) -> list[tuple[str, tuple[str, ...]]]:
@@ -102,6 +102,20 @@ class TreeState:
         """Whether live and up are one table."""
         return set(node.pvar) == set(node.vars)
 
+    def only_child(self, node: Node) -> Node | None:
+        """The child of a node that has no other: its up is the node's live."""
+        return node.children[0] if len(node.children) == 1 else None
+
+    def shared(self, node: Node, kind: str) -> View | None:
+        """The view of another name that this one is."""
+        if kind == LIVE and (child := self.only_child(node)):
+            return self.views[child, UP]
+        return self.views[node, LIVE] if kind == UP and self.same_up(node) else None
+
+    def distinct_views(self) -> dict[str, View]:
+        """Views that are stored, each under one of its names."""
+        return {v.label: v for v in {id(v): v for v in self.views.values()}.values()}
+
     def has_guard(self, node: Node) -> bool:
         """Whether the guard view differs from live and is stored."""
         return bool(node.children and node.fanout)
@@ -132,8 +146,8 @@ class TreeState:
         return f"{self.tree.ids[node]}.{kind}"
 
     def add(self, node: Node, kind: str, delta: DataFrame) -> None:
-        """Appends a segment that was kept before."""
-        if not (kind == UP and self.same_up(node)):
+        """Appends a segment that was kept before; a view of several names is given it under its own only."""
+        if self.shared(node, kind) is None:
             self.views[node, kind].add(delta)
 
     def publish(self, batch_id=None) -> None:
@@ -150,20 +164,20 @@ class TreeState:
 
     @property
     def n_views(self) -> int:
-        """Multisets stored; one that is both live and up, or is dealt in several ways, counts once."""
-        return len({(n, kind.split(" ")[0]) for (n, kind), v in self.views.items() if not (kind == UP and self.same_up(n))})
+        """Multisets stored; one of several names, or dealt in several ways, counts once."""
+        return len({label.split(" by ")[0] for label in self.distinct_views()})
 
     @property
     def n_indexes(self) -> int:
         """Dealings of stored multisets by a key."""
-        return len({id(v) for v in self.views.values() if v.key})
+        return sum(bool(v.key) for v in self.distinct_views().values())
 
     def sizes(self) -> dict[str, int]:
-        return {self.label(n, k): v.whole().count() for (n, k), v in self.views.items()}
+        return {label: v.whole().count() for label, v in self.distinct_views().items()}
 
     def n_bytes(self) -> int:
         """Bytes of all segments of a state in files."""
-        return sum(p._segment.size for v in {id(v): v for v in self.views.values()}.values() for p in v.parts)
+        return sum(p._segment.size for v in self.distinct_views().values() for p in v.parts)
 
 
 def node_product(state: TreeState, node: Node, up, only_guards: bool = False) -> DataFrame:
@@ -199,8 +213,8 @@ def build_state(query: ConjunctiveQuery, tree: JoinTree, leaves: Mapping[str, Da
         else:
             rows = node_product(state, node, state.up)
         if state.keeps_live(node):
-            rows = state.store.keep(rows, state.label(node, LIVE), node.pvar)
-            state.views[node, LIVE] = View(state.store, state.label(node, LIVE), node.pvar, [rows])
-        state.views[node, UP] = state.views[node, LIVE] if state.same_up(node) else View(state.store, state.label(node, UP), node.pvar, [state.store.keep(zproject(rows, node.pvar), state.label(node, UP), node.pvar)])
+            view = state.shared(node, LIVE) or View(state.store, state.label(node, LIVE), node.pvar, [state.store.keep(rows, state.label(node, LIVE), node.pvar)])
+            state.views[node, LIVE], rows = view, view.whole()
+        state.views[node, UP] = state.shared(node, UP) or View(state.store, state.label(node, UP), node.pvar, [state.store.keep(zproject(rows, node.pvar), state.label(node, UP), node.pvar)])
     state.publish()
     return state
