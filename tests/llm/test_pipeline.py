@@ -64,7 +64,7 @@ def test_odd_rows(spark):
 
 
 def test_rows_without_an_id_and_with_repeated_ids(spark):
-    item = duckdb.sql(f"SELECT text FROM '{SF}/benchmark.parquet' WHERE item_id = (SELECT min(item_id) FROM '{SF}/benchmark.parquet')").fetchone()[0]
+    item = duckdb.sql(f"SELECT text FROM '{SF}/benchmark.parquet' ORDER BY item_id LIMIT 1").fetchall()[0][0]
     clean = "words that nobody else has written down in this order so far, one after another until the end of it"
     rows = [(7, f"before it {item} after it"), (None, f"in front {item} and behind"), (None, clean), (7, clean + " twice"), (8, None)]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
