@@ -19,8 +19,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share, as the session names it."""
-    return (spark.conf.get("spark.checkpoint.dir", None) or OWN_SHARED_DIR).rstrip("/")
+    """The folder that all executors share, as the session names it; a cluster that names none is refused."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    return (named or OWN_SHARED_DIR).rstrip("/")
 
 
 def written(df: DataFrame, label: str) -> DataFrame:
