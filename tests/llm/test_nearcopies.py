@@ -1,7 +1,9 @@
 import random
 
+import numpy as np
+
 import corpus_pipeline
-from livejoin.llm import nearcopies
+from livejoin.llm import common, nearcopies
 
 
 def shingles(text):
@@ -77,3 +79,34 @@ def test_odd_rows(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     assert sorted((str(r.id), r.component) for r in nearcopies.near_copies(docs).collect()) == [("1", 1), ("3", 3), ("5", 3), ("7", 7), ("7", 7), ("None", 7)]
     assert nearcopies.near_copies(docs.where("false")).count() == 0
+
+
+def test_simhash_index_gives_links(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    base = rng.integers(-(2**63), 2**63 - 1, 40)
+    fps = [int(b) ^ (sum(1 << int(k) for k in rng.choice(63, d, replace=False))) for b in base for d in (0, 0, 3, 4)]
+    nodes = [(k, fp) for k, fp in enumerate(fps)]
+    got = nearcopies._near_prints(spark.createDataFrame(nodes, "node long, fp long"), 4).collect()
+    root = list(range(len(fps)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for r in got:
+        root[max(find(r.a), find(r.b))] = min(find(r.a), find(r.b))
+    assert all(find(i) == find(j) for i in range(len(fps)) for j in range(i) if bin((fps[i] ^ fps[j]) & (2**64 - 1)).count("1") <= 4)
+    seen, index = [], nearcopies.near_links
+    monkeypatch.setattr(nearcopies, "near_links", lambda nodes, radius: seen.append(radius) or index(nodes, radius))
+    text = " ".join(f"word{k}" for k in range(300))
+    docs = spark.createDataFrame([(1, text), (2, text + " more"), (3, "another text of a few words")], "doc_id long, text string")
+    assert [r.doc_id for r in corpus_pipeline.distinct(spark, docs, "").orderBy("doc_id").collect()] == [1, 3] and seen == [4]
+
+
+def test_what_was_written_on_the_way_is_deleted(spark, tmp_path, monkeypatch):
+    docs = spark.createDataFrame([(k, f"one text of {k} and some words more") for k in range(20)], "doc_id long, text string")
+    monkeypatch.setattr(common, "shared_dir", lambda spark: str(tmp_path))
+    assert corpus_pipeline.distinct(spark, docs, "").count() == 20
+    assert [p.name.split("-")[0] for p in (tmp_path / "livejoin").iterdir()] == ["copies"]
+    assert spark.conf.get("spark.sql.classic.shuffleDependency.fileCleanup.enabled", None) is None
