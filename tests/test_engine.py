@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from livejoin import hypergraph as H
+from livejoin import static
 from livejoin import workloads as W
 from livejoin.aggregates import check_aggregate
 from livejoin.api import LiveQuery
@@ -111,3 +112,11 @@ def test_workloads_are_of_their_class():
     assert simple_tree_fits(q) and not any(H.generalize(q, H.classic_tree(q, a.name)).is_simple for a in q.atoms)
     for name, out, cover in (("aq9", ("N", "Y"), "N,O,S,Y"), ("dq3", ("D", "B"), "B,D,P"), ("aq16", ("B", "Y", "Z", "S"), "B,P,S,Y,Z")):
         assert ",".join(sorted(H.free_connex_cover(W.ConjunctiveQuery(W.AGGREGATES[name].atoms, out)).out)) == cover
+
+
+def test_broadcast_in_slices(spark, monkeypatch):
+    w, whole = W.JOINS["fj4"], lambda z: sorted(tuple(r) for r in z.collect())
+    want = whole(plain_join(w.query, W.leaves(spark, SF, w), "merge"))
+    monkeypatch.setattr(static, "BROADCAST_ROWS", 1000)
+    got = plain_join(w.query, W.leaves(spark, SF, w), "broadcast")
+    assert whole(got) == want and len({f.rsplit("/", 2)[-2] for f in got.inputFiles() if "joined" in f}) > 1
