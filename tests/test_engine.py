@@ -173,6 +173,24 @@ def test_changes_of_heavy_keys_are_read_bottom_up(spark, monkeypatch):
         assert sorted(tuple(r[v] for v in (*out, M)) for r in reading.enumerate_delta(delta).collect()) == want
 
 
+def test_each_row_of_the_side_with_more_comes_out_in_one_run(spark, monkeypatch):
+    """So that columns of a stored result have long runs; the other side's rows go by in slices, all of them."""
+    monkeypatch.setattr(static, "PAIRS", 20)
+    few = spark.range(6).select(F.lit(1).alias("K"), F.col("id").alias("B"), F.lit(1).cast("long").alias(M))
+    many = spark.range(80).select(F.lit(1).alias("K"), F.col("id").alias("A"), F.lit(2).cast("long").alias(M))
+    broadcast = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        for r, t in ((few, many), (many, few)):
+            got = [x.A for x in static.spread_join(r, t, ["K"], set()).collect()]
+            assert len(got) == 480 and sum(a != b for a, b in zip(got, got[1:], strict=False)) == 79
+        monkeypatch.setattr(static, "HELD", 2, raising=False)
+        got = sorted((x.A, x.B, x[M]) for x in static.spread_join(few, many, ["K"], set()).collect())
+        assert got == [(a, b, 2) for a in range(80) for b in range(6)]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", broadcast)
+
+
 def test_an_interval_bin_is_shared_by_several_tasks(spark, monkeypatch):
     monkeypatch.setattr(static, "PAIRS", 20)
     at = spark.range(40).select(F.col("id").alias("e"), (F.col("id") % 5).alias("at"))
